@@ -1,27 +1,5 @@
 """Places that the driver and all executors see."""
 
-from __future__ import annotations
+from coreforest.plans.durable import folder, remove, stored
 
-import tempfile
-import uuid
-
-from pyspark.sql import DataFrame, SparkSession
-
-
-def folder(spark: SparkSession, name: str) -> str:
-    """A fresh path under the cluster's checkpoint folder; a local folder only where none is set, as in tests."""
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if not base:
-        found = spark.sparkContext.getCheckpointDir()
-        if not found:
-            spark.sparkContext.setCheckpointDir(f"file://{tempfile.mkdtemp(prefix='coreforest-')}")
-            found = spark.sparkContext.getCheckpointDir()
-        base = found
-    return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
-
-
-def stored(df: DataFrame, name: str) -> DataFrame:
-    """`df` written once to the shared folder and read back: cuts lineage, and a lost executor costs no recomputation."""
-    path = folder(df.sparkSession, name)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+__all__ = ["folder", "remove", "stored"]
