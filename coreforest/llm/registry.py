@@ -2,17 +2,19 @@
 
 from __future__ import annotations
 
-from coreforest.llm import op2_sharding, op4_pii, op5_substrings, op8_warc, op10_packing
+from coreforest.llm import op2_sharding, op4_pii, op5_substrings, op8_warc, op9_minhash, op10_packing
 
 QUERIES = {
     "op2_sharding": op2_sharding.query,
     "op4_pii_anchors": op4_pii.query,
     "op5_substring_dedup": op5_substrings.query,
     "op8_warc_revisits": op8_warc.query,
+    "op9_setsketch_dedup": op9_minhash.query,
     "op10_best_fit_packing": op10_packing.query,
 }
 ORACLES = {
     "op2_sharding": op2_sharding.ORACLE,
     "op5_substring_dedup": op5_substrings.ORACLE,
     "op8_warc_revisits": op8_warc.ORACLE,
+    "op9_setsketch_dedup": op9_minhash.ORACLE,
 }
