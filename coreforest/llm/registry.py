@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from coreforest.llm import op2_sharding, op4_pii, op5_substrings, op7_embeddings, op8_warc, op9_minhash, op10_packing
+from coreforest.llm import op2_sharding, op4_pii, op5_substrings, op6_langid, op7_embeddings, op8_warc, op9_minhash, op10_packing
 
 QUERIES = {
     "op2_sharding": op2_sharding.query,
     "op4_pii_anchors": op4_pii.query,
     "op5_substring_dedup": op5_substrings.query,
+    "op6_language_kernel": op6_langid.query,
     "op7_flat_graph_dedup": op7_embeddings.query,
     "op8_warc_revisits": op8_warc.query,
     "op9_setsketch_dedup": op9_minhash.query,
