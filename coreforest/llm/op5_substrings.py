@@ -64,6 +64,8 @@ def _edges(h: np.ndarray, first: np.ndarray, window: int) -> tuple[np.ndarray, n
     return start, text, start + at[start], kmers
 
 def _pack(out: list, kind: int, bucket: np.ndarray, *columns: np.ndarray) -> None:
+    if not len(bucket):
+        return
     order = np.argsort(bucket, kind="stable")
     bucket = bucket[order]
     cuts = np.flatnonzero(np.diff(bucket, prepend=-1))
