@@ -97,7 +97,9 @@ def _emit_edges(buckets: int, window: int):
                 if not len(start):
                     continue
                 raw, off = vec.text_bytes(part.column("text"))
-                t1, t2 = (vec.span_hashes(raw, off[:-1], np.diff(off), seed) for seed in (3, 5))
+                view = memoryview(np.ascontiguousarray(raw))
+                digests = b"".join(hashlib.blake2b(view[a:b], digest_size=16).digest() for a, b in zip(off[:-1].tolist(), off[1:].tolist(), strict=True))
+                t1, t2 = np.frombuffer(digests, np.uint64).reshape(-1, 2).T
                 out: list = []
                 long = np.unique(text)  # only texts with a window matter
                 order, new = _group_first(t1[long], t2[long], doc[long])
