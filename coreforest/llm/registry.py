@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from coreforest.llm import op2_sharding, op4_pii, op5_substrings, op6_langid, op7_embeddings, op8_warc, op9_minhash, op10_packing
+from coreforest.llm import op1_decontaminate, op2_sharding, op4_pii, op5_substrings, op6_langid, op7_embeddings, op8_warc, op9_minhash, op10_packing
 
 QUERIES = {
+    "op1_decontamination": op1_decontaminate.query,
     "op2_sharding": op2_sharding.query,
     "op4_pii_anchors": op4_pii.query,
     "op5_substring_dedup": op5_substrings.query,
