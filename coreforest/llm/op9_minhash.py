@@ -9,8 +9,9 @@
    with the bucket's smallest class only (a star, never all pairs).
 4. Joint estimate.  Pairs whose likelihood in J, given both set sizes, peaks below `floor` are set aside; the rest are
    confirmed on their full sets: 100 * intersection >= 80 * union.
-5. Components of confirmed links.  Buckets whose classes then still lie in different components have their remaining
-   cross pairs estimated and confirmed too, block by block, so no link that banding saw is lost.
+5. Components of confirmed links.  Classes that share a leader but still lie in different components are compared too,
+   block by block inside tasks (intersections by incidence products), and what may meet the threshold is confirmed, so no
+   link that banding saw is lost and no list of all pairs is ever made.
 
 At similarity 0.8 a pair shares no band with a chance of (1 - 0.8^4)^32 < 5e-8.
 
@@ -35,7 +36,7 @@ REGISTERS, BANDS, ROWS = 128, 32, 4
 #: Base of the register scale and rate of the processes (fixed values).
 B, RATE = 1.001, 20.0
 FLOOR = 0.6
-BLOCK = 512
+BLOCK = 1024
 NONE = -(2**63)
 U = np.uint64
 
@@ -166,38 +167,71 @@ def _confirmed(pairs: DataFrame, rows: DataFrame, width: int, percent: int) -> D
     return pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "ta", "tb").mapInArrow(confirm, "a long, b long").distinct()
 
 
-def _crossing(buckets: DataFrame, classes: DataFrame, floor: float) -> DataFrame:
-    """Likely pairs of different components within mixed buckets (band, rep, comp), by blocks of at most about BLOCK."""
-    mixed = buckets.groupBy("band").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"), F.count(F.lit(1)).alias("size")).where("c0 < c1")
-    mixed = mixed.withColumn("blocks", F.ceil(F.col("size") / BLOCK))
-    own = F.pmod(F.xxhash64("rep"), F.col("blocks"))
-    rows = buckets.join(mixed.select("band", "blocks"), "band").withColumn("own", own)
-    other = F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1))
-    rows = rows.withColumn("other", other).select("band", "rep", "comp", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
-    rows = rows.join(classes.select("rep", "n", "sketch"), "rep").withColumn("task", F.pmod(F.xxhash64("band", "i", "j"), F.lit(1 << 12)))
+def _sets(rows: DataFrame, reps: DataFrame, width: int) -> DataFrame:
+    """(rep, set): the set of each class in `reps` as sorted 32-bit hashes, one after the other."""
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in vec.slices(batch, "text"):
+                values, owner, sizes = shingles(part.column("text"), width)
+                ends = np.cumsum(sizes)
+                small = (vec.mix(values) >> U(32)).astype(np.uint32)
+                yield pa.RecordBatch.from_arrays([part.column("rep"), pa.array([small[e - n : e].tobytes() for e, n in zip(ends, sizes, strict=True)], pa.binary())], names=["rep", "set"])
+
+    return rows.join(reps, F.col("key") == F.col("rep")).dropDuplicates(["rep"]).select("rep", "text").mapInArrow(pack, "rep long, set binary")
+
+
+def _meeting(table: pa.Table, percent: int) -> np.ndarray:
+    """Pairs of one block pair that may meet the threshold: intersections by incidence products, never fewer than the true ones."""
+    rep, comp, own = (table.column(c).to_numpy() for c in ("rep", "comp", "own"))
+    i, j = table.column("i")[0].as_py(), table.column("j")[0].as_py()
+    parts = [np.frombuffer(x, np.uint32) for x in table.column("set").to_pylist()]
+    n = np.array([len(x) for x in parts], dtype=np.float32)
+    _, column, count = np.unique(np.concatenate(parts), return_inverse=True, return_counts=True)
+    row = np.repeat(np.arange(len(parts)), n.astype(np.int64))
+    use = count[column] > 1
+    place = np.cumsum(count > 1) - 1
+    row, column = row[use], place[column[use]]
+    order = np.argsort(column, kind="stable")
+    row, column = row[order], column[order]
+    shared = np.zeros((len(parts), len(parts)), np.float32)
+    width = 8192
+    for at in range(0, int(column[-1]) + 1 if len(column) else 0, width):
+        lo, hi = np.searchsorted(column, [at, at + width])
+        bits = np.zeros((len(parts), width), np.float32)
+        np.add.at(bits, (row[lo:hi], column[lo:hi] - at), 1)
+        shared += bits @ bits.T
+    good = 100 * shared >= percent * (n[:, None] + n[None, :] - shared)
+    good &= (comp[:, None] != comp[None, :]) & (rep[:, None] < rep[None, :])
+    if i != j:
+        good &= own[:, None] != own[None, :]
+    x, y = np.nonzero(good)
+    return np.stack([rep[x], rep[y]])
+
+
+def _crossing(stars: DataFrame, comps: DataFrame, rows: DataFrame, width: int, percent: int) -> DataFrame:
+    """Pairs (a, b) of different components that share a leader and may meet the threshold.
+
+    Classes of one bucket share its leader.  For a leader whose classes lie in several components, those outside the
+    commonest one are dealt into blocks and meet each other and the blocks of the rest; inside a component nothing is compared.
+    """
+    placed = stars.select(F.col("a").alias("lead"), F.col("b").alias("rep")).join(comps, F.col("rep") == F.col("v")).select("lead", "rep", "comp")
+    tally = placed.groupBy("lead", "comp").agg(F.count(F.lit(1)).alias("size")).groupBy("lead")
+    mixed = tally.agg(F.max_by("comp", F.struct("size", "comp")).alias("common"), F.max("size").alias("most"), F.sum("size").alias("all")).where("most < all")
+    mixed = mixed.select("lead", "common", F.ceil((F.col("all") - F.col("most")) / BLOCK).alias("few"), F.ceil(F.col("most") / BLOCK).alias("many"))
+    placed = stored(placed.join(mixed, "lead"), "mixed")
+    sets = stored(_sets(rows, placed.select("rep").distinct(), width), "sets")
+    rare = F.col("comp") != F.col("common")
+    own = F.when(rare, F.pmod(F.xxhash64("rep"), F.col("few"))).otherwise(F.col("few") + F.pmod(F.xxhash64("rep"), F.col("many")))
+    last = F.when(rare, F.col("few") + F.col("many") - 1).otherwise(F.col("few") - 1)
+    dealt = placed.withColumn("own", own).select("lead", "rep", "comp", "own", F.explode(F.sequence(F.lit(0).cast("long"), last)).alias("other"))
+    dealt = dealt.select("lead", "rep", "comp", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j")).join(sets, "rep")
 
     def compare(table: pa.Table) -> pa.Table:
-        band, i, j, own = (table.column(c).to_numpy() for c in ("band", "i", "j", "own"))
-        order = np.lexsort((j, i, band))
-        rep, comp, n = (table.column(c).to_numpy()[order] for c in ("rep", "comp", "n"))
-        band, i, j, own = band[order], i[order], j[order], own[order]
-        regs = np.frombuffer(b"".join(table.column("sketch").to_pylist()), np.uint16).reshape(len(rep), -1)[order]
-        found = []
-        step = 1
-        while step < len(rep):
-            same = (band[step:] == band[:-step]) & (i[step:] == i[:-step]) & (j[step:] == j[:-step])
-            if not same.any():
-                break
-            pick = np.flatnonzero(same & (comp[step:] != comp[:-step]) & ((i == j)[step:] | (own[step:] != own[:-step])))
-            for cut in range(0, len(pick), 8192):
-                x = pick[cut : cut + 8192]
-                good = x[estimate(regs[x], regs[x + step], n[x].astype(float), n[x + step].astype(float)) >= floor]
-                found.append(np.stack([np.minimum(rep[good], rep[good + step]), np.maximum(rep[good], rep[good + step])]))
-            step += 1
-        a, b = np.unique(np.concatenate(found, axis=1), axis=1) if found else np.zeros((2, 0), np.int64)
+        a, b = _meeting(table, percent)
         return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
-    return rows.groupBy("task").applyInArrow(compare, "a long, b long").distinct()
+    return dealt.groupBy("lead", "i", "j").applyInArrow(compare, "a long, b long").distinct()
 
 
 def linked(docs: DataFrame, width: int = 2, percent: int = 80, bands: int = BANDS, rows_per_band: int = ROWS, floor: float = FLOOR) -> DataFrame:
@@ -209,13 +243,12 @@ def linked(docs: DataFrame, width: int = 2, percent: int = 80, bands: int = BAND
     classes = stored(full.groupBy(*digest).agg(F.min("key").alias("rep"), F.first("sketch").alias("sketch")), "classes")
     banded = _banded(classes, bands, rows_per_band)
     leads = banded.groupBy("band").agg(F.min("rep").alias("lead"), F.max("rep").alias("last")).where("lead < last").drop("last")
-    buckets = stored(banded.join(leads, "band"), "buckets")
-    stars = buckets.where("lead < rep").select(F.col("lead").alias("a"), F.col("rep").alias("b")).distinct()
+    buckets = banded.join(leads, "band")
+    stars = stored(buckets.where("lead < rep").select(F.col("lead").alias("a"), F.col("rep").alias("b")).distinct(), "stars")
     links = stored(_confirmed(stored(_likely(stars, classes, floor), "likely"), rows, width, percent), "links")
-    members = buckets.select(F.col("rep").alias("v")).distinct()
+    members = stars.select(F.explode(F.array("a", "b")).alias("v")).distinct()
     comps = stored(components.label(links, members, u="a", v="b"), "comps")
-    placed = buckets.join(comps, F.col("rep") == F.col("v")).select("band", "rep", "comp")
-    more = stored(_confirmed(stored(_crossing(placed, classes, floor), "likely"), rows, width, percent), "links")
+    more = stored(_confirmed(stored(_crossing(stars, comps, rows, width, percent), "likely"), rows, width, percent), "links")
     joined = more.join(comps.select(F.col("v").alias("a"), F.col("comp").alias("ca")), "a").join(comps.select(F.col("v").alias("b"), F.col("comp").alias("cb")), "b")
     merged = components.label(joined.select("ca", "cb"), u="ca", v="cb")
     final = comps.join(merged.select(F.col("v").alias("comp"), F.col("comp").alias("top")), "comp", "left").select(F.col("v").alias("rep"), F.coalesce("top", "comp").alias("component_id"))
