@@ -29,6 +29,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StringType, StructField, StructType
 
+from coreforest.llm.shared import stored
+
 #: Element names (fixed values): never content; without an end tag; inside a line of text.
 DROPPED = frozenset("nav aside footer form button select textarea dialog menu iframe object canvas svg math head noscript template audio video datalist".split())
 RAW = "script|style|noscript|template|svg|math|iframe|textarea|title"
@@ -253,7 +255,7 @@ def templates(pages: DataFrame) -> DataFrame:
 
 def extracted(pages: DataFrame) -> DataFrame:
     """page_id, url, text, n_chars for every row of `pages` (page_id, url, html)."""
-    slots = templates(pages).where("slot").select("host", F.col("role").alias("slot_role"))
+    slots = stored(templates(pages).where("slot").select("host", F.col("role").alias("slot_role")), "slots")
     host = F.lower(F.regexp_extract(F.coalesce("url", F.lit("")), r"^[a-zA-Z][a-zA-Z0-9+.-]*://(?:[^/?#]*@)?([^/?#]*)", 1))
     rows = pages.select("page_id", "url", "html", host.alias("host")).join(slots, "host", "left").select("page_id", "url", "slot_role", "html")
 
