@@ -237,7 +237,7 @@ def deduce(rows: pd.DataFrame) -> pd.DataFrame:
         if ranks.max() > 0:
             slot = best.sort_values(["size", "role"], ascending=[False, True])["role"].iloc[0]
         else:
-            best = best[(best["total"] == best["pages"]) & (best["size"] >= 0.9 * best["size"].max())]
+            best = best[(best["total"] == best["pages"]) & (best["size"] >= 0.75 * best["size"].max())]
             if len(best):
                 slot = best.assign(depth=best["role"].str.count("/")).sort_values(["depth", "role"], ascending=[False, True])["role"].iloc[0]
     out = pd.DataFrame({"host": rows["host"].iloc[0], "role": valid["role"], "equivalence_class": valid["class"].astype("int64"), "nested_in": valid["role"].map(above), "pages": valid["pages"], "total": valid["total"]})

@@ -49,15 +49,18 @@ class Encoder:
         self.ids = np.zeros(0, np.uint32)
 
     def _learn(self, keys: np.ndarray, raw: np.ndarray, starts: np.ndarray, lengths: np.ndarray) -> None:
-        """Encodes new chunks; those with a leading space as one text, which the pattern cuts where they meet."""
-        spaced = raw[starts] == 0x20
+        """Encodes new chunks; those that begin with a space and a visible character as one text, which the pattern cuts where they meet."""
+        spaced = (raw[starts] == 0x20) & (lengths > 1) & _NEXT[raw[np.minimum(starts + 1, len(raw) - 1)]]
         counts, first, parts, at = np.zeros(len(keys), np.int64), np.zeros(len(keys), np.int64), [], len(self.ids)
         if spaced.any():
             s, n = starts[spaced], lengths[spaced]
             ends = np.cumsum(n)
             joined = raw[np.repeat(s - (ends - n), n) + np.arange(ends[-1])].tobytes().decode("utf-8")
             got = np.array(self.fast.encode_ordinary(joined), dtype=np.uint32)
-            last = np.searchsorted(np.cumsum(self.width[got]), ends) + 1
+            upto = np.cumsum(self.width[got])
+            last = np.searchsorted(upto, ends) + 1
+            if (upto[last - 1] != ends).any():
+                raise AssertionError("a token crosses two chunks")
             counts[spaced] = np.diff(last, prepend=0)
             first[spaced] = at + last - counts[spaced]
             parts.append(got)
