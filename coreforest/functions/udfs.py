@@ -10,6 +10,7 @@ import pyarrow as pa
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 from pyspark.sql.functions import arrow_udf, pandas_udf, udtf
+from pyspark.sql.types import IntegerType
 
 
 def _h(values: np.ndarray) -> int:
@@ -17,13 +18,13 @@ def _h(values: np.ndarray) -> int:
     return int((ordered >= np.arange(1, len(ordered) + 1)).sum())
 
 
-@arrow_udf("int")
+@arrow_udf(IntegerType())
 def h_index(values: pa.Array) -> pa.Array:
     """The h-index of an array column; null for null."""
     return pa.array([None if x is None else _h(np.array([v for v in x if v is not None], dtype=np.int64)) for x in values.to_pylist()], pa.int32())
 
 
-@pandas_udf("int")
+@pandas_udf(IntegerType())
 def h_index_agg(values: pd.Series) -> int:
     """The h-index of a group's values."""
     return _h(values.dropna().to_numpy())

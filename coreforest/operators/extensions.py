@@ -53,7 +53,7 @@ def influential(edges: DataFrame, cores: DataFrame, weight: DataFrame, k: int, r
     found = rows.groupBy("pivot").applyInArrow(peel, "influence double, members array<long>")
     top = found.orderBy(F.desc("influence"), "members").limit(r)
     place = F.row_number().over(Window.orderBy(F.desc("influence"), "members"))  # r rows
-    return top.select(place.alias("place"), "influence", F.explode("members").alias("v"))
+    return top.withColumn("place", place).select("place", "influence", F.explode("members").alias("v"))
 
 
 def attributed(edges: DataFrame, attributes: DataFrame, q: int, k: int) -> DataFrame:
@@ -193,7 +193,9 @@ def edgeconn_forest(edges: DataFrame, kmax: int) -> DataFrame:
         inside = stored(k_cores(now, coreness(now), k), "inside")
         rows = now.join(inside.select(F.col("v").alias("u"), "pivot"), "u").join(inside.select("v", F.col("pivot").alias("p2")), "v").where("pivot = p2").select("pivot", "u", "v")
 
-        def split(table: pa.Table, k: int = k) -> pa.Table:
+        level = k
+
+        def split(table: pa.Table) -> pa.Table:
             near: dict[int, dict[int, int]] = {}
             for a, b in zip(table.column("u").to_pylist(), table.column("v").to_pylist(), strict=True):
                 near.setdefault(a, {})[b] = 1
@@ -215,7 +217,7 @@ def edgeconn_forest(edges: DataFrame, kmax: int) -> DataFrame:
                 if len(part) == 1:
                     continue
                 cut, side = _min_cut(sub)
-                if cut >= k:
+                if cut >= level:
                     done.append(part)
                 else:
                     todo += [side, part - side]

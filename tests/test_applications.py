@@ -89,8 +89,8 @@ def test_sql_and_udfs(worked, spark):
     assert row.pivot == 6 and abs(row.d - 40 / 9) < 1e-9
     df = spark.createDataFrame([([3, 0, 6, 1, 5],), ([],), ([1],)], "x array<int>")
     assert [tuple(r) for r in df.select(udfs.h_index("x"), udfs.h_index_expr(F.col("x"))).collect()] == [(3, 3), (0, 0), (1, 1)]
-    long = df.select(F.monotonically_increasing_id().alias("i"), F.explode("x").alias("y"))
-    assert sorted(r[0] for r in long.groupBy("i").agg(udfs.h_index_agg("y")).select("h_index_agg(y)").collect()) == [1, 3]
+    long = df.select(F.size("x").alias("i"), F.explode("x").alias("y"))
+    assert sorted(r.h for r in long.groupBy("i").agg(udfs.h_index_agg("y").alias("h")).collect()) == [1, 3]
     nodes = [(r.pivot, r.parent) for r in s.nodes.collect()]
     assert [r.node for r in udfs.forest_path(nodes)(F.lit(0)).orderBy("step").collect()] == [0, 6, 13]
 

@@ -35,7 +35,8 @@ def test_late_rows_are_dropped(spark, tmp_path):
     base = spark.createDataFrame([(1, "2024-01-01 10:00:00", 1, "a"), (2, "2024-01-01 10:10:00", 2, "a")], "event_id long, ts string, user_id long, event_type string").withColumn("ts", F.to_timestamp("ts").cast("timestamp_ntz"))
     later = base.withColumn("ts", F.col("ts") + F.expr("interval 10 hours"))
     late = base.withColumn("user_id", F.col("user_id") + 10)
-    for i, df in enumerate((base, later, late)):
+    latest = later.withColumn("ts", F.col("ts") + F.expr("interval 1 hour"))  # late rows are judged by the last batch's watermark
+    for df in (base, later, latest, late):
         df.coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
     stream = coactivity.windows(coactivity.source(spark, str(tmp_path / "in"), base.schema))
     q = stream.writeStream.format("memory").queryName("late").outputMode("append").option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
