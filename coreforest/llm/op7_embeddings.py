@@ -155,6 +155,14 @@ def _expand(off: np.ndarray, to: np.ndarray, q: np.ndarray, at: np.ndarray) -> t
     return np.repeat(q, n), to[where]
 
 
+def _cosines(x: np.ndarray, mine: np.ndarray, q: np.ndarray, v: np.ndarray) -> np.ndarray:
+    """Cosines of pairs (query place, node): one by one, or out of a product where that is less work."""
+    if len(q) * 8 > len(mine) * len(x):
+        return (x[mine] @ x.T)[q, v]
+    cuts = range(0, len(q), 65536)
+    return np.concatenate([np.einsum("nd,nd->n", x[mine[q[c : c + 65536]]], x[v[c : c + 65536]]) for c in cuts] or [np.zeros(0)])
+
+
 def _search(cosine: float):
     def search(table: pa.Table) -> pa.Table:
         x, node = _matrix(table.column("unit")), table.column("node").to_numpy()
@@ -198,31 +206,35 @@ def _search(cosine: float):
                     better = ss > score[qq, worst]
                     qq, vv, ss, worst = qq[better], vv[better], ss[better], worst[better]
                     beam[qq, worst], score[qq, worst], done[qq, worst] = vv, ss, False
-            # range expansion
+            # range expansion: a node that many queries have reached is expanded for all of them at once
+            hit = score >= cosine - SLACK
             seen[:] = False
+            seen[np.nonzero(hit)[0], beam[hit]] = True
             seen[np.arange(len(mine)), mine] = True
-            hit = score >= cosine - SLACK
-            q, v = np.nonzero(hit)[0], beam[hit]
-            q, v = np.concatenate([q, np.arange(len(mine))]), np.concatenate([v, mine])
-            seen[q, v] = True
-            found_q, found_v = [q], [v]
-            while len(q):
-                q, v = _expand(off, to, q, v)
-                new = ~seen[q, v]
-                q, v = q[new], v[new]
-                seen[q, v] = True
-                key = np.unique(q * np.int64(n) + v)
-                q, v = key // n, key % n
-                good = np.concatenate([np.einsum("nd,nd->n", x[mine[q[c : c + 65536]]], x[v[c : c + 65536]]) for c in range(0, len(q), 65536)] or [np.zeros(0)]) >= cosine - SLACK
-                q, v = q[good], v[good]
-                found_q.append(q)
-                found_v.append(v)
-            key = np.unique(np.concatenate(found_q) * np.int64(n) + np.concatenate(found_v))
-            q, v = mine[key // n], key % n
+            within = np.zeros_like(seen)  # at least `cosine` similar
+            front = seen.copy()
+            while front.any():
+                reached = np.zeros_like(seen)
+                for node_ in np.flatnonzero(front.any(axis=0)).tolist():
+                    asking = np.flatnonzero(front[:, node_])
+                    reached[asking[:, None], to[off[node_] : off[node_ + 1]][None, :]] = True
+                reached &= ~seen
+                seen |= reached
+                q, v = np.nonzero(reached)
+                s = _cosines(x, mine, q, v)
+                near = s >= cosine - SLACK
+                front[:] = False
+                front[q[near], v[near]] = True
+                near = s >= cosine
+                within[q[near], v[near]] = True
+            q, v = np.nonzero(hit)
+            v = beam[q, v]
+            good = _cosines(x, mine, q, v) >= cosine
+            within[q[good], v[good]] = True
+            q, v = np.nonzero(within)
+            q = mine[q]
             ok = (q != v) & ((own[q] != own[v]) | (i == j))
             q, v = q[ok], v[ok]
-            linked = np.concatenate([np.einsum("nd,nd->n", x[q[c : c + 65536]], x[v[c : c + 65536]]) for c in range(0, len(q), 65536)] or [np.zeros(0)]) >= cosine
-            q, v = q[linked], v[linked]
             np.add.at(counts, q, weight[v])
             edges.append(_forest(root, q, v))
         pairs = np.concatenate(edges) if edges else np.zeros((0, 2), np.int64)
