@@ -196,10 +196,10 @@ def _search(cosine: float):
                 q, v = q[new], v[new]
                 seen[q, v] = True
                 s = np.einsum("nd,nd->n", x[mine[q]], x[v])
-                for part in (range(0, 1) if not len(q) else range(int(np.bincount(q).max()))):
-                    if not len(q):
-                        break
-                    rank = np.arange(len(q)) - np.searchsorted(q, q)
+                order = np.lexsort((-s, q))  # at most a beam of new nodes, the best, can stay
+                q, v, s = q[order], v[order], s[order]
+                rank = np.arange(len(q)) - np.searchsorted(q, q)
+                for part in range(min(BEAM, int(rank.max()) + 1) if len(q) else 0):
                     take = rank == part
                     qq, vv, ss = q[take], v[take], s[take]
                     worst = score[qq].argmin(axis=1)
