@@ -67,7 +67,11 @@ def kernel(edges: DataFrame) -> DataFrame:
 
 
 def peel(edges: DataFrame, vertices: DataFrame | None = None, width: int = 1, jump: bool = False) -> DataFrame:
-    """Level-synchronous peeling: vertices of residual degree at most k go, their neighbours lose degree, then k rises."""
+    """Level-synchronous peeling: vertices of residual degree at most k go, their neighbours lose degree, then k rises.
+
+    k rises by one a time, or with `jump` to the next non-empty level; an empty level costs no job either way, since the
+    least degree is known.  Every `width` rounds the finished shells are folded into one table.
+    """
     links = stored(graph.arcs(edges), "arcs")
     live = stored(links.groupBy(F.col("src").alias("v")).agg(F.count(F.lit(1)).alias("deg")), "live")
     done: list[DataFrame] = []
@@ -76,8 +80,8 @@ def peel(edges: DataFrame, vertices: DataFrame | None = None, width: int = 1, ju
         least = live.agg(F.min("deg")).first()[0]
         if least is None:
             break
-        k = max(k, least) if jump or least > k else k
-        k = max(k, least)
+        while least > k:
+            k = least if jump else k + 1
         going = stored(live.where(F.col("deg") <= k).select("v"), "going")
         done.append(going.select("v", F.lit(k).cast("int").alias("c")))
         lost = links.join(going.withColumnRenamed("v", "src"), "src", "left_semi").groupBy(F.col("dst").alias("v")).agg(F.count(F.lit(1)).alias("lost"))
