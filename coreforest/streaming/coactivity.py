@@ -59,7 +59,7 @@ class DegreeProcessor(StatefulProcessor):
 
 
 def running_degrees(edges: DataFrame) -> DataFrame:
-    """(v, deg) updates from a stream of edges (u, v)."""
+    """(v, deg) updates from a stream of edges (u, v).  Map state needs the RocksDB state store provider in the session."""
     both = edges.select(F.col("u").alias("v"), F.col("v").alias("w")).union(edges.select("v", F.col("u").alias("w")))
     return both.groupBy("v").transformWithStateInPandas(DegreeProcessor(), outputStructType="v bigint, deg bigint", outputMode="Update", timeMode="None")
 

@@ -43,3 +43,16 @@ def test_late_rows_are_dropped(spark, tmp_path):
     q.awaitTermination()
     users = {u for r in spark.sql("SELECT users FROM late").collect() for u in r.users}
     assert users == {1, 2}
+
+
+def test_running_degrees(spark, tmp_path):
+    for pairs in ([(1, 2), (2, 3)], [(1, 2), (1, 4)]):
+        spark.createDataFrame(pairs, "u long, v long").coalesce(1).write.mode("append").parquet(str(tmp_path / "edges"))
+    spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        edges = spark.readStream.schema("u long, v long").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "edges"))
+        q = coactivity.running_degrees(edges).writeStream.format("memory").queryName("degrees").outputMode("update").option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
+        q.awaitTermination()
+    finally:
+        spark.conf.unset("spark.sql.streaming.stateStore.providerClass")
+    assert {r.v: r.deg for r in spark.sql("SELECT v, max(deg) AS deg FROM degrees GROUP BY v").collect()} == {1: 2, 2: 2, 3: 1, 4: 1}
