@@ -9,9 +9,13 @@ there is at most floor((1 - SIMILARITY) * n).
 * Bit sampling.  Each of REPEATS walks is sampled at DRAWS of its first STEPS emissions; the samples are hashed into one
   key, and a window and an item with an equal key are a candidate pair.  A walk starts at the window's first word and
   does not depend on the window's size, so one walk serves items of every size.
+* Pieces.  The walks favour a window's first words, so they alone would miss items whose edits lie there.  An item within
+  the distance e of a window keeps one of e + 1 disjoint pieces unedited, at most e words from its place, wherever the
+  edits lie.  Every place of every piece is therefore a candidate too, and with them no window within the distance is missed.
 * A window is walked only if it holds enough of the benchmark's word pairs: an item of n words within the distance e of a
   window shares at least n - 1 - 2e of its adjacent pairs, so this loses nothing.
-* Verification computes the exact word edit distance of each candidate pair.
+* Verification computes the exact word edit distance of each candidate pair; for a piece, first that of the item to any
+  part of the words around it, by bit vectors for all candidates at once.
 
 The items are broadcast in blocks of at most `block_bytes` of text, each block a pass over the documents; a benchmark
 that fits one block is one pass.  Items without words match nothing.  A null text has no words.  Repeated rows each get
@@ -81,6 +85,41 @@ def best_prefix(a: list[int], b: list[int]) -> tuple[int, int]:
     return best
 
 
+def run_hashes(h: np.ndarray, at: np.ndarray, size: int) -> np.ndarray:
+    """Hashes of the `size` words from each place on."""
+    out = np.full(len(at), U(size))
+    for k in range(size):
+        out = vec.mix(out ^ h[at + k]) + U(k)
+    return out
+
+
+def any_part(items: np.ndarray, low: np.ndarray, high: np.ndarray, h: np.ndarray, keys: np.ndarray, masks: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """The least word edit distance of each item (of at most 64 words) to any part of h[low:high], by bit vectors.
+
+    `keys` are the sorted hashes of (item, word), `masks` the places of the word in the item.
+    """
+    one, n = U(1), sizes[items]
+    full = np.where(n >= 64, U(2**64 - 1), (one << np.minimum(n, 63).astype(np.uint64)) - one)
+    top = (n - 1).astype(np.uint64)
+    salt = vec.mix(items.astype(np.uint64) + one)
+    up, down, score = full.copy(), np.zeros(len(n), np.uint64), n.astype(np.int64)
+    best = score.copy()
+    with np.errstate(over="ignore"):
+        for t in range(int((high - low).max()) if len(n) else 0):
+            word = low + t
+            key = vec.mix(h[np.minimum(word, len(h) - 1)] ^ salt)
+            at = np.minimum(np.searchsorted(keys, key), len(keys) - 1)
+            eq = np.where((keys[at] == key) & (word < high), masks[at], U(0))
+            x = eq | down
+            d0 = (((eq & up) + up) ^ up) | x
+            hp, hn = down | ~(d0 | up), up & d0
+            score += (hp >> top & one).astype(np.int64) - (hn >> top & one).astype(np.int64)
+            hp, hn = hp << one, hn << one
+            up, down = (hn | ~(d0 | hp)) & full, hp & d0 & full
+            best = np.where(word < high, np.minimum(best, score), best)
+    return best
+
+
 class Items:
     """A block of benchmark items, ready to be looked for."""
 
@@ -98,6 +137,60 @@ class Items:
         flat = keys.reshape(-1)
         order = np.argsort(flat, kind="stable")
         self.keys, self.items = flat[order], np.tile(full, repeats)[order]
+        self.lengths = sizes
+        self.limits = np.array(self.most, dtype=np.int64)
+        # e + 1 pieces of each item by length: sorted hashes, with the item and the piece's place in it
+        cuts: dict[int, list[tuple[int, int]]] = {}
+        for i in full.tolist():
+            n, k = int(sizes[i]), self.most[i] + 1
+            for p in range(k):
+                cuts.setdefault(n * (p + 1) // k - n * p // k, []).append((i, n * p // k))
+        self.pieces = {}
+        for size, places in cuts.items():
+            item, offset = np.array(places, dtype=np.int64).T
+            hashes = run_hashes(h, first[item] + offset, size)
+            by = np.argsort(hashes, kind="stable")
+            self.pieces[size] = hashes[by], item[by], offset[by]
+        masks: dict[tuple[int, int], int] = {}
+        for i in np.flatnonzero(sizes <= 64).tolist():
+            for place, w in enumerate(self.words[i]):
+                masks[i, w] = masks.get((i, w), 0) | 1 << place
+        where = np.array([i for i, _ in masks], dtype=np.uint64)
+        marks = vec.mix(np.array([w for _, w in masks], dtype=np.uint64) ^ vec.mix(where + U(1)))
+        by = np.argsort(marks, kind="stable")
+        self.marks, self.masks = marks[by], np.array(list(masks.values()), dtype=np.uint64)[by]
+
+    def around(self, h: np.ndarray, first: np.ndarray, owner: np.ndarray, total: np.ndarray) -> list[tuple[int, int]]:
+        """(first word, item) of all windows near an unedited piece of an item whose words around it hold the item."""
+        out = []
+        for size, (hashes, items, offsets) in self.pieces.items():
+            if len(h) < size:
+                continue
+            # all adjacent pairs of a piece are the benchmark's, and none of those spans two texts
+            places = np.flatnonzero(total[size - 1 : len(h)] - total[: len(h) - size + 1] == size - 1)
+            seen = run_hashes(h, places, size)
+            lo = np.searchsorted(hashes, seen)
+            some = hashes[np.minimum(lo, len(hashes) - 1)] == seen
+            places, seen, lo = places[some], seen[some], lo[some]
+            n = np.searchsorted(hashes, seen, side="right") - lo
+            ends = np.cumsum(n)
+            b = 0
+            while b < len(n):  # a bounded number of candidates at a time, or all items of one place
+                a = b
+                b = max(a + 1, int(np.searchsorted(ends, ends[a] - n[a] + (1 << 17), side="right")))
+                number = np.repeat(lo[a:b] - (ends[a:b] - n[a:b]), n[a:b]) + np.arange(ends[a] - n[a], ends[b - 1])
+                at, item = np.repeat(places[a:b], n[a:b]), items[number]
+                pair = np.unique(np.stack([at - offsets[number], item, owner[at]]), axis=1)
+                begin, item, text = pair
+                m, words = self.limits[item], self.lengths[item]
+                low, high = np.maximum(begin - m, first[text]), np.minimum(begin + words + m, first[text + 1])
+                rich = (total[np.maximum(high - 1, low)] - total[low] >= words - 1 - 2 * m) & (high - low >= words - m)
+                begin, item, low, high, m, words = begin[rich], item[rich], low[rich], high[rich], m[rich], words[rich]
+                held = words > 64
+                held[~held] = any_part(item[~held], low[~held], high[~held], h, self.marks, self.masks, self.lengths) <= m[~held]
+                for i, low_, high_ in zip(item[held].tolist(), low[held].tolist(), np.minimum(begin + m + 1, high)[held].tolist(), strict=True):
+                    out += [(at_, i) for at_ in range(low_, high_)]
+        return sorted(set(out))
 
     def find(self, texts: pa.Array) -> list[tuple[int, int, int, int, int]]:
         """(text, item number, distance, first word, words) of the best place of each item in each text."""
@@ -124,6 +217,20 @@ class Items:
             good |= (total[np.maximum(stop - 1, places)] - total[places] >= need) & (stop - places >= n - m)
         places = places[good]
         found: dict[tuple[int, int], tuple[int, int, int]] = {}
+
+        def verify(at: int, i: int) -> None:
+            words, m, text = self.words[i], self.most[i], int(owner[at])
+            best = found.get((text, i))
+            if best is not None and best[:2] <= (0, at):
+                return  # no later place can be better than an exact one
+            end = min(at + len(words) + m, int(ends[at]))
+            if total[max(end - 1, at)] - total[at] < len(words) - 1 - 2 * m:
+                return
+            d, used = best_prefix(words, h[at:end].tolist())
+            if d <= m and (best is None or (d, at) < best[:2]):
+                found[text, i] = (d, at, used)
+
+        tried: set[tuple[int, int]] = set()
         for part in range(0, len(places), 1 << 16):
             start = places[part : part + (1 << 16)]
             keys = walk_keys(h, start, ends[start], repeats=self.repeats).reshape(-1)
@@ -136,18 +243,12 @@ class Items:
             item = self.items[np.repeat(lo - (stop - n), n) + np.arange(stop[-1])]
             pairs, votes = np.unique(np.repeat(where, n) * np.int64(len(self.words)) + item, return_counts=True)
             for pair in pairs[np.argsort(-votes, kind="stable")].tolist():  # the most alike first
-                at, i = divmod(pair, len(self.words))
-                words, m = self.words[i], self.most[i]
-                if found.get((int(owner[at]), i), (1,))[0] == 0:
-                    continue  # no place can be better than an exact one
-                end = min(at + len(words) + m, int(ends[at]))
-                if total[max(end - 1, at)] - total[at] < len(words) - 1 - 2 * m:
-                    continue
-                d, used = best_prefix(words, h[at:end].tolist())
-                text = int(owner[at])
-                best = found.get((text, i))
-                if d <= m and (best is None or (d, at) < best[:2]):
-                    found[text, i] = (d, at, used)
+                place = divmod(pair, len(self.words))
+                tried.add(place)
+                verify(*place)
+        for place in self.around(h, first, owner, total):
+            if place not in tried:
+                verify(*place)
         return [(t, i, d, at - int(first[t]), n) for (t, i), (d, at, n) in sorted(found.items())]
 
 

@@ -77,6 +77,30 @@ def test_decontamination_finds_edited_items(spark):
     assert op1_decontaminate.matches(docs, bench.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("place", ["start", "middle", "end"])
+def test_decontamination_finds_gathered_edits(place):
+    r = random.Random(7)
+    word = lambda: "".join(r.choice("abcdefghij") for _ in range(r.randint(2, 7)))
+    items = [[word() for _ in range(n)] for n in (1, 4, 5, 9, 15, 24, 25, 40, 59, 64, 65) for _ in range(2)]
+    texts = []
+    for words in items:
+        words, e = list(words), len(words) // 5
+        first = {"start": 0, "middle": (len(words) - e) // 2, "end": len(words) - e}[place]
+        for at in reversed(range(first, first + e)):  # one edit each: another word, a word less, a word more
+            words[at : at + 1] = [[word()], [], [words[at], word()]][r.randrange(3)]
+        texts.append(" ".join([*(word() for _ in range(40)), *words, *(word() for _ in range(40))]))
+    block = op1_decontaminate.Items(list(range(len(items))), [" ".join(words) for words in items])
+    want = {}
+    for t, text in enumerate(texts):
+        h = op1_decontaminate.words_of(pa.array([text]))[0].tolist()
+        for i, words in enumerate(block.words):
+            best = min((*op1_decontaminate.best_prefix(words, h[at : at + len(words) + block.most[i]]), at) for at in range(len(h)))
+            if best[0] <= block.most[i]:
+                want[t, i] = best[0]
+    assert {(t, t) for t in range(len(texts))} <= set(want)
+    assert {(t, i): d for t, i, d, _, _ in block.find(pa.array(texts))} == want
+
+
 # --- 2 ---------------------------------------------------------------------------------------------------------------
 
 
