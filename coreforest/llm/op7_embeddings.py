@@ -3,7 +3,8 @@
 1. Rows with the same label and components are collapsed to one node with a count.
 2. Shards.  Each label gets ceil(nodes / SHARD) centroids from a bounded sample (`SAMPLE` vectors a label, by hash; a
    documented bound, used for placing only).  A node's home is its nearest centroid; it also joins every shard whose
-   centroid is within OVERLAP of the nearest in cosine.  A shard with more than SHARD nodes (a hot group) is dealt into
+   centroid is within OVERLAP of the nearest in cosine, or so near that the plane halfway between the two centroids is
+   at most half the distance of a linked pair away: of two linked nodes, one at least is in the other's home.  A shard with more than SHARD nodes (a hot group) is dealt into
    blocks, and each pair of blocks is a task, so a task never holds more than about 2 * SHARD vectors and every pair of
    shard members meets in exactly one task.
 3. Build.  A task takes each node's POOL nearest members and prunes them robustly (a candidate goes when a chosen
@@ -11,7 +12,9 @@
 4. The adjacency lists of all tasks are united by node.
 5. Search.  Every node is a query: a greedy beam walk from the task's medoid, then range expansion from what the walk
    reached and from the node's own list, through everything at least `cosine - SLACK` similar; a pair counts if its cosine in double
-   precision is at least `cosine`.  Tasks return counts and a spanning forest of the links, never all pairs.
+   precision is at least `cosine`.  The lists hold only the nearest, so a group of more than POOL near copies may have no
+   edge out of it: the task's blocked product then adds all pairs that the graph did not reach.  A link counts for a node
+   in its own home or, if its neighbour is not there, in the neighbour's.  Tasks return counts and a spanning forest of the links, never all pairs.
 6. Components of the forests; `audit` measures recall against brute force.
 
 A null label, or a vector that is null, empty, zero or holds null or non-finite parts, links with nothing and is its own
@@ -80,19 +83,22 @@ def _centroids(nodes: DataFrame, shard: int, sample: int) -> DataFrame:
     return drawn.select("label", "dim", "node", "unit", "size").groupBy("label", "dim").applyInArrow(train, "label long, dim int, centroids array<array<double>>")
 
 
-def _members(nodes: DataFrame, shard: int, sample: int) -> DataFrame:
-    """node, unit and its tasks: label, dim, s (shard), home, own (block), i, j."""
+def _members(nodes: DataFrame, shard: int, sample: int, cosine: float) -> DataFrame:
+    """node, unit, home and joined (shards) and its tasks: label, dim, s (shard), own (block), i, j."""
     cents = _centroids(nodes, shard, sample)  # a row per label, at most sample / shard-th of the label's rows in it
     cos = "transform(centroids, c -> aggregate(zip_with(c, unit, (a, b) -> a * b), double(0), (p, q) -> p + q))"
-    placed = nodes.join(cents, ["label", "dim"]).withColumn("cos", F.expr(cos)).drop("centroids").withColumn("best", F.array_max("cos"))
-    placed = placed.withColumn("near", F.expr("array_position(cos, best)"))
-    placed = placed.select("label", "dim", "node", "unit", "cos", "best", "near", F.posexplode("cos").alias("s", "c")).where(F.col("c") >= F.col("best") - OVERLAP)
-    placed = placed.select("label", "dim", "s", "node", "unit", (F.col("near") == F.col("s") + 1).alias("home"))
+    placed = nodes.join(cents, ["label", "dim"]).withColumn("cos", F.expr(cos)).withColumn("best", F.array_max("cos"))
+    placed = placed.withColumn("home", F.expr("cast(array_position(cos, best) AS int) - 1")).withColumn("middle", F.expr("centroids[home]"))
+    gap = "sqrt(aggregate(zip_with(c, middle, (a, b) -> (a - b) * (a - b)), double(0), (p, q) -> p + q))"
+    half = float(np.sqrt(max(0.0, 2 - 2 * cosine))) / 2
+    near = f"cos[k] >= best - greatest(double({OVERLAP}), double({half!r}) * {gap}) - 1e-9"
+    placed = placed.withColumn("joined", F.expr(f"filter(transform(centroids, (c, k) -> if({near}, k, -1)), k -> k >= 0)"))
+    placed = placed.select("label", "dim", "node", "unit", "home", "joined", F.explode("joined").alias("s"))
     sizes = placed.groupBy("label", "dim", "s").agg(F.count(F.lit(1)).alias("size")).withColumn("blocks", F.ceil(F.col("size") / shard))
     placed = placed.join(sizes, ["label", "dim", "s"]).withColumn("own", F.pmod(F.xxhash64("node"), F.col("blocks")))
     other = F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("other")
-    placed = placed.select("label", "dim", "s", "node", "unit", "home", "own", other)
-    return placed.select("label", "dim", "s", "node", "unit", "home", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
+    placed = placed.select("label", "dim", "s", "node", "unit", "home", "joined", "own", other)
+    return placed.select("label", "dim", "s", "node", "unit", "home", "joined", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
 
 
 def _pruned(x: np.ndarray, rows: slice, pool: int, degree: int, alpha: float) -> np.ndarray:
@@ -166,8 +172,12 @@ def _cosines(x: np.ndarray, mine: np.ndarray, q: np.ndarray, v: np.ndarray) -> n
 def _search(cosine: float):
     def search(table: pa.Table) -> pa.Table:
         x, node = _matrix(table.column("unit")), table.column("node").to_numpy()
-        home, own = table.column("home").to_numpy(), table.column("own").to_numpy()
-        i, j = table.column("i")[0].as_py(), table.column("j")[0].as_py()
+        home, own = table.column("home").to_numpy().astype(np.int64), table.column("own").to_numpy()
+        joined = table.column("joined").combine_chunks()
+        shards = joined.flatten().to_numpy().astype(np.int64)
+        many = int(shards.max()) + 1
+        joined = np.sort(np.repeat(np.arange(len(node)), pc.list_value_length(joined).to_numpy()) * many + shards)
+        s_, i, j = table.column("s")[0].as_py(), table.column("i")[0].as_py(), table.column("j")[0].as_py()
         weight = table.column("copies").to_numpy()
         off, to = _csr(node, table.column("nbrs").combine_chunks())
         n = len(x)
@@ -231,14 +241,17 @@ def _search(cosine: float):
             v = beam[q, v]
             good = _cosines(x, mine, q, v) >= cosine
             within[q[good], v[good]] = True
+            within |= x[mine] @ x.T >= cosine  # what no edge leads to
             q, v = np.nonzero(within)
             q = mine[q]
             ok = (q != v) & ((own[q] != own[v]) | (i == j))
             q, v = q[ok], v[ok]
-            np.add.at(counts, q, weight[v])
+            mate = v * many + home[q]
+            absent = joined[np.minimum(np.searchsorted(joined, mate), len(joined) - 1)] != mate
+            credit = (home[q] == s_) | ((home[v] == s_) & absent)
+            np.add.at(counts, q[credit], weight[v[credit]])
             edges.append(_forest(root, q, v))
         pairs = np.concatenate(edges) if edges else np.zeros((0, 2), np.int64)
-        counts[~home] = 0
         links = [[] for _ in range(n)]
         for a, b in pairs:
             links[a].append(node[b])
@@ -273,8 +286,8 @@ def linked(vectors: DataFrame, cosine: float = COSINE, shard: int = SHARD, sampl
     units = stored(unit_rows(vectors), "units")
     nodes = units.groupBy("label", "unit").agg(F.min("key").alias("node"), F.count(F.lit(1)).alias("copies")).withColumn("dim", F.size("unit"))
     nodes = stored(nodes, "nodes")
-    members = stored(_members(nodes.drop("copies"), shard, sample), "members")
-    lists = members.groupBy(*TASK).applyInArrow(_build, "node long, nbrs array<long>")
+    members = stored(_members(nodes.drop("copies"), shard, sample, cosine), "members")
+    lists = members.drop("joined").groupBy(*TASK).applyInArrow(_build, "node long, nbrs array<long>")
     graph = stored(lists.groupBy("node").agg(F.array_distinct(F.flatten(F.collect_list("nbrs"))).alias("nbrs")), "graph")
     ready = members.join(graph, "node").join(nodes.select("node", "copies"), "node")
     found = ready.groupBy(*TASK).applyInArrow(_search(cosine), "node long, found long, links array<long>")

@@ -63,6 +63,28 @@ def test_flat_graph_against_brute_force(spark):
     assert op7_embeddings.linked(df.limit(0)).count() == 0
 
 
+def test_links_between_large_groups_of_near_copies(spark):
+    r = np.random.default_rng(3)
+    unit = lambda x: x / np.linalg.norm(x, axis=-1, keepdims=True)
+    parts = [r.normal(size=(500, 64))]
+    for _ in range(3):  # two groups of more than POOL near copies each, linked with each other
+        a, b = unit(r.normal(size=(2, 64)))
+        b = unit(b - (a @ b) * a)
+        for center in (a, 0.95 * a + math.sqrt(1 - 0.95**2) * b):
+            parts.append(center + r.normal(size=(200, 64)) * 0.002)
+    x = np.concatenate(parts).astype(np.float32)
+    e = unit(x.astype(float))
+    near = e @ e.T >= 0.93
+    want = near.sum(axis=1) - 1
+    comp = np.arange(len(x))
+    while (low := np.where(near, comp, len(x)).min(axis=1)).tolist() != comp.tolist():
+        comp = low
+    df = spark.createDataFrame([(i, v.tolist(), 0) for i, v in enumerate(x)], VECTORS)
+    for shard in (4096, 150):
+        got = {r.vec_id: (r.n_links, r.component_id) for r in op7_embeddings.linked(df, shard=shard).collect()}
+        assert got == {i: (int(want[i]), int(comp[i])) for i in range(len(x))}
+
+
 def test_archives(spark, tmp_path):
     big = "<p>" + "é" * 700 + "\r\n\r\nend</p>"
     data = [(1, "http://a/1", big), (2, "http://a/ 2", big), (3, None, "small"), (4, "http://a/4", "small"), (5, "http://a/5", None), (6, "http://a/6", ""), (7, "u\r\nx", big), (None, "http://a/n", big), (9, "http://a/9", "x" * 1000), (9, "http://a/9", "x" * 1000)]
