@@ -1,4 +1,4 @@
-"""Removal of long repeated word spans by a compacted de Bruijn graph over sampled word k-mers.
+"""Removal of long repeated word spans by sampled word k-mers, the edges of a de Bruijn graph that is not compacted.
 
 Every window of `WINDOW` words holds a smallest-hash k-mer, its *edge*; windows are compared only with windows of the same
 edge.  The stages, all Spark joins or grouped tasks over packed arrays:
