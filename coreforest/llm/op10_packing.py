@@ -5,14 +5,16 @@ fill a piece comes first.  Pieces (a few numbers each, never the ids) are writte
 tokenised once.  Blocks of about `block` pieces, dealt by hash, are packed apart:
 
 1. best fit, longest piece first;
-2. local search between underfull bins: move a document, or exchange one for one or two for one, whenever that raises
-   the sum of squared fills, so that the emptiest bins drain and vanish.
+2. local search between underfull bins: move a document, or exchange one for one, two for one or one for two, whenever
+   that raises the sum of squared fills; it ends where no exchange between any two underfull bins raises it.  Bins that
+   become empty vanish.
 
-Bins below `full` of their capacity are taken apart again and packed together in a second round, so the loss is not one
-bin a block but one bin per block of leftovers.  A hot source or long document spreads over blocks like any other.
+Bins that are not full are then dealt to blocks anew, whole, and each such block is packed again from its documents and,
+where that takes no fewer bins, searched on from the bins it has; so no round can add a bin.  Rounds go on until one
+block holds all bins that are left, or a round saves nothing.  A hot source or long document spreads over blocks like any other.
 
 Nulls: a null text is empty and has the closing id alone.  Repeated rows are packed each for itself; a null doc_id is
-kept as it is.  An empty table gives an empty result.
+kept as it is.  Only doc_id and text are read, so further columns cannot clash.  An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -31,7 +33,7 @@ from coreforest.llm import shared, tokens, vec
 
 CAPACITY = 2048
 BLOCK = 4000
-FULL = 0.98
+ROUNDS = 8
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long, uid long"
 
 
@@ -39,7 +41,7 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, folder: str = tokens.FOLDE
     """doc_id, piece, start, length, ids_crc32 and a row number uid, for every piece of every document."""
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = tokens.Encoder(folder)
+        encoder = tokens.encoder(folder)
         for batch in batches:
             for part in vec.slices(batch, "text"):
                 ids, off = encoder.encode(part.column("text"))
@@ -78,59 +80,120 @@ def best_fit(lengths: list[int], capacity: int) -> list[list[int]]:
     return bins
 
 
-def _gain(ours: list[int], theirs: list[int], size: list[int], free: int) -> tuple[int, list[int], list[int]] | None:
-    """The exchange that carries most into a bin with `free` room: one for none, one for one, or one against two."""
-    best: tuple[int, list[int], list[int]] | None = None
-    have = sorted(theirs, key=size.__getitem__)
-    sizes = [size[i] for i in have]
-    pairs = sorted((size[a] + size[b], a, b) for x, a in enumerate(have) for b in have[x + 1 :]) if len(have) <= 24 else []
-    for i in ours:
-        n = size[i]
-        if n <= free and (best is None or n > best[0]):
-            best = (n, [i], [])
-        # one for one, and one of ours for two of theirs: what comes back is the least that makes room
-        at = bisect_left(sizes, n - free)
-        if at < len(sizes) and n - sizes[at] > (best[0] if best else 0):
-            best = (n - sizes[at], [i], [have[at]])
-        at = bisect_left(pairs, (n - free,))
-        if at < len(pairs) and n - pairs[at][0] > (best[0] if best else 0):
-            best = (n - pairs[at][0], [i], [pairs[at][1], pairs[at][2]])
-    mine = sorted(ours, key=size.__getitem__)
-    for x, i in enumerate(mine[:24]):  # two of ours for one of theirs
-        for j in mine[x + 1 : 24]:
-            n = size[i] + size[j]
-            at = bisect_left(sizes, n - free)
-            if at < len(sizes) and n - sizes[at] > (best[0] if best else 0):
-                best = (n - sizes[at], [i, j], [have[at]])
+class _Sums:
+    """For each sum that one or two documents of a bin make, the two emptiest bins that can make it."""
+
+    def __init__(self, made: dict[int, np.ndarray], bins: np.ndarray, width: int):
+        self.has = np.zeros((width, len(bins)), dtype=bool)
+        for k, b in enumerate(bins):
+            self.has[made[b], k] = True
+        self.bins = bins
+        self.first, self.second = np.full(width, -1), np.full(width, -1)
+
+    def refresh(self, sums: np.ndarray, fill: np.ndarray) -> None:
+        far = np.iinfo(np.int64).max
+        for at in range(0, len(sums), 256):
+            rows = sums[at : at + 256]
+            near = np.where(self.has[rows], fill[self.bins], far)
+            every = np.arange(len(rows))
+            for out in (self.first, self.second):
+                k = near.argmin(axis=1)
+                out[rows] = np.where(near[every, k] < far, self.bins[k], -1)
+                near[every, k] = far
+
+    def change(self, k: int, old: np.ndarray, new: np.ndarray) -> None:
+        self.has[old, k] = False
+        self.has[new, k] = True
+
+    def owners(self, but: int) -> np.ndarray:
+        """The emptiest bin other than `but` for each sum, -1 for none."""
+        return np.where(self.first == but, self.second, self.first)
+
+
+def _sums(own: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct sizes of a bin's documents, and the distinct sums of two of them."""
+    one, count = np.unique(own, return_counts=True)
+    i, j = np.triu_indices(len(one), 1)
+    return one, np.unique(np.concatenate([one[i] + one[j], 2 * one[count > 1]]))
+
+
+def _exchange(b: int, room: int, fill: np.ndarray, one: dict[int, np.ndarray], two: dict[int, np.ndarray], ones: _Sums, twos: _Sums) -> tuple[int, int, int, int, int] | None:
+    """The exchange into bin b that raises squared fill most: (gain, other bin, what comes, its count, what goes)."""
+    best = None
+    none = np.zeros(1, np.int64)
+    for sums, count, back in ((ones, 1, np.concatenate([none, one[b], two[b]])), (twos, 2, one[b])):
+        owner = sums.owners(b)
+        come = np.flatnonzero(owner >= 0)
+        if not len(come) or not len(back):
+            continue
+        other = fill[owner[come]]
+        lo, hi = np.searchsorted(come, back, side="right"), np.searchsorted(come, back + room, side="right")
+        n = hi - lo
+        ends = np.cumsum(n)
+        if not ends[-1]:
+            continue
+        at = np.repeat(lo - (ends - n), n) + np.arange(ends[-1])
+        goes = np.repeat(back, n)
+        delta = come[at] - goes
+        gain = 2 * delta * (fill[b] - other[at] + delta)
+        k = int(gain.argmax())
+        if gain[k] > 0 and (best is None or gain[k] > best[0]):
+            best = (int(gain[k]), int(owner[come[at[k]]]), int(come[at[k]]), count, int(goes[k]))
     return best
 
 
-def local_search(bins: list[list[int]], size: list[int], capacity: int, tries: int = 400) -> list[list[int]]:
-    """Drains the emptiest bins into fuller ones; every step raises the sum of squared fills, so it ends."""
-    least = -(-sum(size) // capacity)
-    fill = [sum(size[i] for i in b) for b in bins]
-    order = sorted(range(len(bins)), key=lambda b: (fill[b], b))
-    alive = len(bins)
-    for e in order:
-        if alive <= least:
-            break
-        moved = True
-        while moved and bins[e]:
-            moved = False
-            others = sorted((b for b in order if b != e and fill[e] <= fill[b] < capacity), key=lambda b: fill[b])[:tries]
-            for b in others:
-                got = _gain(bins[e], bins[b], size, capacity - fill[b])
-                if got and got[0] > 0:
-                    n, out, back = got
-                    bins[e] = [i for i in bins[e] if i not in out] + back
-                    bins[b] = [i for i in bins[b] if i not in back] + out
-                    fill[e], fill[b] = fill[e] - n, fill[b] + n
-                    moved = True
-                    if not bins[e]:
-                        break
-        if bins[e]:
-            break  # the emptiest bin cannot be drained further, and no fuller one can either
-        alive -= 1
+def _taken(items: list[int], size: np.ndarray, total: int, count: int) -> list[int]:
+    """`count` of the items that make `total`."""
+    if count == 1:
+        return [next(i for i in items if size[i] == total)]
+    where: dict[int, int] = {}
+    for i in items:
+        if total - size[i] in where:
+            return [where[total - size[i]], i]
+        where[int(size[i])] = i
+    raise AssertionError("no two items make the sum")
+
+
+def local_search(bins: list[list[int]], lengths: list[int], capacity: int) -> list[list[int]]:
+    """Bins after exchanges between underfull ones until none raises the sum of squared fills.
+
+    Each step raises a bounded whole number, so it ends.  A bin that is full to the brim can neither take anything nor give
+    without a loss, so it is left alone.
+    """
+    size = np.array(lengths, dtype=np.int64)
+    bins = [list(b) for b in bins]
+    fill = np.array([int(size[b].sum()) for b in bins], dtype=np.int64)
+    under = np.flatnonzero(fill < capacity)
+    made = {b: _sums(size[bins[b]]) for b in under.tolist()}
+    one, two = {b: m[0] for b, m in made.items()}, {b: m[1] for b, m in made.items()}
+    ones, twos = _Sums(one, under, capacity + 1), _Sums(two, under, 2 * capacity + 1)
+    for table in (ones, twos):
+        table.refresh(np.flatnonzero(table.has.any(axis=1)), fill)
+    place = {b: k for k, b in enumerate(under.tolist())}
+    moved = True
+    while moved:
+        moved = False
+        open_ = under[(fill[under] > 0) & (fill[under] < capacity)]
+        if int(fill[open_].sum()) > (len(open_) - 1) * capacity:
+            break  # these documents need this many bins in any order
+        for b in open_[np.argsort(-fill[open_], kind="stable")].tolist():
+            while 0 < fill[b] < capacity and (got := _exchange(b, int(capacity - fill[b]), fill, one, two, ones, twos)):
+                _, a, come, count, go = got
+                out = _taken(bins[a], size, come, count)
+                back = [] if go == 0 else _taken(bins[b], size, go, 1 if go in one[b] else 2)
+                bins[a] = [i for i in bins[a] if i not in out] + back
+                bins[b] = [i for i in bins[b] if i not in back] + out
+                fill[a], fill[b] = fill[a] - come + go, fill[b] + come - go
+                for table, sums, which in ((ones, one, 0), (twos, two, 1)):
+                    touched = []
+                    for c in (a, b):
+                        # a bin that is full gives and takes nothing any more
+                        new = _sums(size[bins[c]])[which] if fill[c] < capacity else np.zeros(0, np.int64)
+                        table.change(place[c], sums[c], new)
+                        touched += [sums[c], new]
+                        sums[c] = new
+                    table.refresh(np.unique(np.concatenate(touched)), fill)
+                moved = True
     return [b for b in bins if b]
 
 
@@ -138,26 +201,31 @@ def pack(lengths: list[int], capacity: int = CAPACITY) -> list[list[int]]:
     return local_search(best_fit(lengths, capacity), lengths, capacity)
 
 
-PLACED = "uid long, block long, bin long, offset long, fill long"
+PLACED = "uid long, length long, block long, bin long, offset long, fill long"
 
 
 def _packed(rows: DataFrame, capacity: int) -> DataFrame:
-    """uid, block, bin, offset and the bin's fill, each block packed in one task."""
+    """uid, length, block, bin, offset and the bin's fill of (uid, length, block, old); each block is packed in one task.
+
+    `old` names the bin of an earlier round, or is null.
+    """
 
     def one(block: pd.DataFrame) -> pd.DataFrame:
         block = block.sort_values("uid", ignore_index=True)
         lengths = block["length"].tolist()
-        uid, bins, offsets, fills = [], [], [], []
-        for b, items in enumerate(pack(lengths, capacity)):
-            at = 0
-            fill = sum(lengths[i] for i in items)
-            for i in items:
-                uid.append(block["uid"][i])
-                bins.append(b)
-                offsets.append(at)
-                fills.append(fill)
-                at += lengths[i]
-        return pd.DataFrame({"uid": uid, "block": block["block"][0], "bin": bins, "offset": offsets, "fill": fills})
+        bins = pack(lengths, capacity)
+        if block["old"].notna().all():
+            old = [list(g) for g in block.groupby("old", sort=True).indices.values()]
+            if len(old) <= len(bins):
+                bins = local_search(old, lengths, capacity)
+        order = np.array([i for b in bins for i in b], dtype=np.int64)
+        n = [len(b) for b in bins]
+        size = block["length"].to_numpy()[order]
+        name = np.repeat(np.arange(len(bins)), n)
+        fill = np.bincount(name, weights=size, minlength=len(bins)).astype(np.int64)
+        ends = np.cumsum(size)
+        start = np.repeat(np.cumsum(fill) - fill, n)
+        return pd.DataFrame({"uid": block["uid"].to_numpy()[order], "length": size, "block": block["block"][0], "bin": name, "offset": ends - size - start, "fill": fill[name]})
 
     return rows.groupBy("block").applyInPandas(one, PLACED)
 
@@ -165,17 +233,28 @@ def _packed(rows: DataFrame, capacity: int) -> DataFrame:
 def packed(docs: DataFrame, capacity: int = CAPACITY, block: int = BLOCK, folder: str = tokens.FOLDER) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32, sequence_id, offset for every piece."""
     all_pieces = shared.stored(pieces(docs, capacity, folder), "pieces")
-    dealt = lambda rows, n, salt: rows.withColumn("block", F.pmod(F.xxhash64("uid", F.lit(salt)), F.lit(max(1, -(-n // block)))))
-    short = all_pieces.where(F.col("length") < capacity).select("uid", "length")
-    first = shared.stored(_packed(dealt(short, short.count(), 1), capacity), "bins")
-    loose = first.where(F.col("fill") < FULL * capacity).select("uid").join(short, "uid")
-    again = _packed(dealt(loose, loose.count(), 2), capacity)
-    # numbers: full pieces 3 * uid, first round 3 * (block, bin) + 1, second round 3 * (block, bin) + 2
-    number = lambda k: ((F.shiftleft(F.col("block"), 24) + F.col("bin")) * 3 + k).alias("sequence_id")
-    places = first.where(F.col("fill") >= FULL * capacity).select("uid", number(1), "offset").unionByName(again.select("uid", number(2), "offset"))
+    short = all_pieces.where(F.col("length") < capacity).select("uid", "length", F.lit(None).cast("long").alias("old"), F.col("uid").alias("key"))
+    done, loose, n, bins = [], short, short.count(), None
+    for k in range(1, ROUNDS + 1):
+        blocks = max(1, -(-n // block))
+        dealt = loose.withColumn("block", F.pmod(F.xxhash64("key", F.lit(k)), F.lit(blocks))).select("uid", "length", "block", "old")
+        found = shared.stored(_packed(dealt, capacity), "bins")
+        # numbers: full pieces 16 * uid, round k 16 * (block, bin) + k
+        found = found.withColumn("sequence_id", (F.shiftleft("block", 24) + F.col("bin")) * 16 + k)
+        open_ = found.where(F.col("fill") < capacity)
+        size = open_.agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("length") / F.col("fill")).alias("bins")).first()
+        if blocks == 1 or k == ROUNDS or not size["n"] or (bins is not None and round(size["bins"]) >= bins):
+            done.append(found.select("uid", "sequence_id", "offset"))
+            break
+        done.append(found.where(F.col("fill") >= capacity).select("uid", "sequence_id", "offset"))
+        # every open bin is dealt whole
+        loose, n, bins = open_.select("uid", "length", F.col("sequence_id").alias("old"), F.col("sequence_id").alias("key")), size["n"], round(size["bins"])
+    places = done[0]
+    for part in done[1:]:
+        places = places.unionByName(part)
     out = all_pieces.join(places, "uid", "left")
     whole = F.col("length") == capacity
-    return out.select("doc_id", "piece", "start", "length", "ids_crc32", F.when(whole, F.col("uid") * 3).otherwise(F.col("sequence_id")).alias("sequence_id"), F.when(whole, F.lit(0)).otherwise(F.col("offset")).cast("long").alias("offset"))
+    return out.select("doc_id", "piece", "start", "length", "ids_crc32", F.when(whole, F.col("uid") * 16).otherwise(F.col("sequence_id")).alias("sequence_id"), F.when(whole, F.lit(0)).otherwise(F.col("offset")).cast("long").alias("offset"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

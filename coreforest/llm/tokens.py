@@ -1,13 +1,14 @@
 """Token ids of whole texts with a public byte-level vocabulary, many texts at a time.
 
-The vocabulary's pattern always ends a piece just before a space that a visible character follows, so a text can be
-cut there and its chunks encoded apart.  Each distinct chunk of a worker is encoded once; chunks are looked up by 64-bit
-hash and length.  Texts that hold a special token's string go through the `tokenizers` library as they are.
+The vocabulary's pattern never looks back, and always ends a piece before a space that a visible character follows, after
+a run of letters, digits or marks, and after a lone line end between visible characters.  So a text can be cut there and its
+chunks encoded apart by the `tokenizers` library.  Each distinct chunk of a slice is encoded once; chunks are told apart
+by their bytes, never by a hash.  Texts that hold the special token's string go as they are.  A worker process has one encoder, which remembers at most `limit` bytes of chunks.
 """
 
 from __future__ import annotations
 
-import base64
+import os
 import sys
 
 import numpy as np
@@ -16,65 +17,75 @@ import pyarrow as pa
 from coreforest.llm import vec
 
 FOLDER = "/opt/tokenizers"
+FILE = "byte_bpe_50k.json"
+SPECIAL = "<|endoftext|>"
+#: Bytes of remembered chunks in a worker, and what one chunk costs beside its own bytes.
+LIMIT, ENTRY = 64 << 20, 200
 #: A chunk may start at a space unless one of these bytes follows it: ASCII white space, or the first byte of any other.
 _NEXT = np.ones(256, dtype=bool)
 _NEXT[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D, 0x1C, 0x1D, 0x1E, 0x1F, 0xC2, 0xE1, 0xE2, 0xE3]] = False
-SPECIAL = "<|endoftext|>"
+#: Kinds of bytes: 1 letter, 2 digit, 3 white space, 4 other visible ASCII, 0 all else.
+_KIND = np.zeros(256, dtype=np.uint8)
+for _c in range(128):
+    _KIND[_c] = 1 if chr(_c).isalpha() else 2 if chr(_c).isdigit() else 3 if chr(_c).isspace() else 4 if 0x20 < _c < 0x7F else 0
+_ENCODERS: dict[str, Encoder] = {}
+
+
+def encoder(folder: str = FOLDER) -> Encoder:
+    """This process's one encoder for the vocabulary in `folder`."""
+    if folder not in _ENCODERS:
+        _ENCODERS[folder] = Encoder(folder)
+    return _ENCODERS[folder]
 
 
 class Encoder:
-    """`most` bounds the chunks that are remembered; beyond it the memory starts afresh."""
+    """`limit` bounds the bytes of remembered chunks; beyond it the memory starts afresh."""
 
-    def __init__(self, folder: str = FOLDER, most: int = 2_000_000):
-        import tiktoken
+    def __init__(self, folder: str = FOLDER, limit: int = LIMIT):
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core
         from tokenizers import Tokenizer
 
         if folder not in sys.path:
             sys.path.append(folder)
         import _tokenizer_assets
 
-        with open(_tokenizer_assets.path("byte_bpe_50k.tiktoken"), "rb") as lines:
-            ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
-        self.fast = tiktoken.Encoding("ranks", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
-        self.plain = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-        self.width = np.zeros(max(ranks.values()) + 1, dtype=np.int64)
-        for token, rank in ranks.items():
-            self.width[rank] = len(token)
-        self.most = most
+        self.plain = Tokenizer.from_file(_tokenizer_assets.path(FILE))
+        names = self.plain.get_vocab(with_added_tokens=True)
+        self.width = np.zeros(max(names.values()) + 1, dtype=np.int64)  # a token's name has one character for each of its bytes
+        for name, i in names.items():
+            self.width[i] = len(name)
+        self.limit = limit
         self._forget()
 
     def _forget(self) -> None:
-        self.keys = np.zeros(0, np.uint64)  # sorted; starts and counts go along
-        self.starts, self.counts = np.zeros(0, np.int64), np.zeros(0, np.int64)
-        self.ids = np.zeros(0, np.uint32)
-
-    def _learn(self, keys: np.ndarray, raw: np.ndarray, starts: np.ndarray, lengths: np.ndarray) -> None:
-        """Encodes new chunks; those that begin with a space and a visible character as one text, which the pattern cuts where they meet."""
-        spaced = (raw[starts] == 0x20) & (lengths > 1) & _NEXT[raw[np.minimum(starts + 1, len(raw) - 1)]]
-        counts, first, parts, at = np.zeros(len(keys), np.int64), np.zeros(len(keys), np.int64), [], len(self.ids)
-        if spaced.any():
-            s, n = starts[spaced], lengths[spaced]
-            ends = np.cumsum(n)
-            joined = raw[np.repeat(s - (ends - n), n) + np.arange(ends[-1])].tobytes().decode("utf-8")
-            got = np.array(self.fast.encode_ordinary(joined), dtype=np.uint32)
-            upto = np.cumsum(self.width[got])
-            last = np.searchsorted(upto, ends) + 1
-            if (upto[last - 1] != ends).any():
+        self.known: dict[bytes, bytes] = {}
+        self.used = 0
+
+    def _ids(self, chunks: list[bytes]) -> list[bytes]:
+        """The ids of each distinct chunk, as little-endian unsigned 32-bit numbers."""
+        new = [c for c in chunks if c not in self.known]
+        if len(new) * ENTRY + self.used > self.limit:
+            self._forget()
+            new = chunks
+        spaced = [c for c in new if c[0] == 0x20 and len(c) > 1 and _NEXT[c[1]]]
+        for at in range(0, len(spaced), 1024):  # these are cut apart again wherever they meet, so they go as one text
+            part = spaced[at : at + 1024]
+            got = np.array(self.plain.encode_batch_fast([b"".join(part).decode("utf-8")], add_special_tokens=False)[0].ids, dtype="<u4")
+            upto, bounds = np.cumsum(self.width[got]), np.cumsum([len(c) for c in part])
+            ends = np.searchsorted(upto, bounds) + 1
+            if (upto[ends - 1] != bounds).any():
                 raise AssertionError("a token crosses two chunks")
-            counts[spaced] = np.diff(last, prepend=0)
-            first[spaced] = at + last - counts[spaced]
-            parts.append(got)
-            at += len(got)
-        for i in np.flatnonzero(~spaced):
-            got = np.array(self.fast.encode_ordinary(raw[starts[i] : starts[i] + lengths[i]].tobytes().decode("utf-8")), dtype=np.uint32)
-            counts[i], first[i] = len(got), at
-            parts.append(got)
-            at += len(got)
-        self.ids = np.concatenate([self.ids, *parts])
-        both = np.concatenate([self.keys, keys])
-        order = np.argsort(both, kind="stable")
-        self.keys = both[order]
-        self.starts, self.counts = np.concatenate([self.starts, first])[order], np.concatenate([self.counts, counts])[order]
+            first = 0
+            for c, end in zip(part, ends.tolist(), strict=True):
+                self.known[c] = got[first:end].tobytes()
+                first = end
+        rest = [c for c in new if c not in self.known]
+        for at in range(0, len(rest), 1024):
+            part = rest[at : at + 1024]
+            for c, got in zip(part, self.plain.encode_batch_fast([c.decode("utf-8") for c in part], add_special_tokens=False), strict=True):
+                self.known[c] = np.array(got.ids, dtype="<u4").tobytes()
+        self.used += sum(len(c) + len(self.known[c]) + ENTRY for c in new)
+        return [self.known[c] for c in chunks]
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """All ids (uint32) of the texts, one text after the other, and the n + 1 offsets; a null is an empty text."""
@@ -84,32 +95,30 @@ class Encoder:
         nxt = np.empty(len(raw), dtype=bool)
         nxt[:-1], nxt[-1] = _NEXT[raw[1:]], False
         cut = (raw == 0x20) & nxt
+        kind = _KIND[raw]
+        here, before = kind[1:], kind[:-1]
+        cut[1:] |= (here != before) & (here > 0) & ((before == 1) | (before == 2) | ((before == 4) & (here == 3)))
+        alone = (raw[1:-1] == 0x0A) & np.isin(kind[:-2], (1, 2, 4)) & np.isin(kind[2:], (1, 2, 4))
+        cut[2:] |= alone
         inner = off[1:-1][(off[1:-1] > 0) & (off[1:-1] < len(raw))]
         cut[inner - 1] = False  # what follows a text's last byte is another text
         cut[off[:-1][off[:-1] < len(raw)]] = True
         starts = np.flatnonzero(cut)
-        lengths = np.diff(starts, append=len(raw))
-        uniq, at, inverse = np.unique(vec.span_hashes(raw, starts, lengths, 77), return_index=True, return_inverse=True)
-        if len(self.keys) + len(uniq) > self.most:
-            self._forget()
-        found = np.minimum(np.searchsorted(self.keys, uniq), max(0, len(self.keys) - 1))
-        new = self.keys[found] != uniq if len(self.keys) else np.ones(len(uniq), dtype=bool)
-        if new.any():
-            pick = at[new]
-            self._learn(uniq[new], raw, starts[pick], lengths[pick])
-            found = np.searchsorted(self.keys, uniq)
-        rows = found[inverse]
-        counts, first = self.counts[rows], self.starts[rows]
+        edges = pa.py_buffer(np.append(starts, len(raw)))
+        chunks = pa.Array.from_buffers(pa.large_binary(), len(starts), [None, edges, pa.py_buffer(raw)]).dictionary_encode()
+        ids = self._ids(chunks.dictionary.to_pylist())
+        rows = chunks.indices.to_numpy()
+        width = np.array([len(x) // 4 for x in ids], dtype=np.int64)
+        flat, first = np.frombuffer(b"".join(ids), dtype="<u4"), np.cumsum(width) - width
+        counts, first = width[rows], first[rows]
         ends = np.cumsum(counts)
-        ids = self.ids[np.repeat(first - (ends - counts), counts) + np.arange(ends[-1])]
+        out = flat[np.repeat(first - (ends - counts), counts) + np.arange(ends[-1])]
         offsets = np.concatenate([[0], ends])[np.searchsorted(starts, off)]
-        if SPECIAL.encode() in raw.tobytes():
-            ids, offsets = self._special(texts, ids, offsets)
-        return ids, offsets
+        return self._special(texts, out, offsets) if SPECIAL.encode() in raw.tobytes() else (out, offsets)
 
     def _special(self, texts: pa.Array, ids: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         parts = [ids[a:b] for a, b in zip(offsets[:-1], offsets[1:], strict=True)]
         for i, t in enumerate(texts.to_pylist()):
             if t and SPECIAL in t:
-                parts[i] = np.array(self.plain.encode(t, add_special_tokens=False).ids, dtype=np.uint32)
+                parts[i] = np.array(self.plain.encode(t, add_special_tokens=False).ids, dtype="<u4")
         return np.concatenate(parts), np.concatenate([[0], np.cumsum([len(p) for p in parts])])

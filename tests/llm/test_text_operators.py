@@ -3,6 +3,7 @@ import html as entities
 import random
 import re
 import zlib
+from itertools import combinations, product
 
 import pyarrow as pa
 import pytest
@@ -337,9 +338,10 @@ def test_sketch_estimates():
 
 
 def test_token_ids():
-    encoder, r = tokens.Encoder(), random.Random(6)
+    encoder, r = tokens.Encoder(limit=100_000), random.Random(6)
     texts = ["", None, " lead", "it's 12   x   ", "\n\n a\n b", "é  　 z", "x" * 3000, "tab\t a \t b", "don't we'll \x1c y", "a <|endoftext|> b"]
-    texts += ["".join(r.choice("ab  \n.é1'  s") for _ in range(r.randrange(60))) for _ in range(3000)]
+    alphabets = ("ab  \n.é1'  s", "aZ9\n\n -\t\r'%\u3000ß²m", "ré 's\n.a1")
+    texts += ["".join(r.choice(marks) for _ in range(r.randrange(60))) for _ in range(3000) for marks in alphabets]
     ids, off = encoder.encode(pa.array(texts, pa.string()))
     for i, t in enumerate(texts):
         assert ids[off[i] : off[i + 1]].tolist() == encoder.plain.encode(t or "", add_special_tokens=False).ids, t
@@ -380,8 +382,63 @@ def test_packing(spark, documents):
     assert op10_packing.packed(df.limit(0)).count() == 0
 
 
-def test_local_search_empties_bins():
-    sizes = [6, 6, 5, 5, 4, 4]  # best fit opens one bin more than needed
-    start = [[0, 4], [1, 5], [2], [3]]
-    got = op10_packing.local_search(start, sizes, 10)
-    assert len(got) == 3 and sorted(i for b in got for i in b) == list(range(6)) and all(sum(sizes[i] for i in b) <= 10 for b in got)
+def cut_bins(n, r, capacity=2048):
+    """Pieces of n full bins, one large and two smaller ones to a bin."""
+    out = []
+    for _ in range(n):
+        one = r.randint(capacity * 38 // 100, capacity * 49 // 100)
+        two = r.randint(min(capacity // 4, (capacity - one) // 2 - 1), (capacity - one) // 2)
+        out += [one, two, capacity - one - two]
+    return out
+
+
+def raising(bins, size, capacity):
+    """Any exchange of up to two documents for up to two (not two for two) that raises squared fill, by trying all."""
+    fill = [sum(size[i] for i in b) for b in bins]
+    some = [[(0, 0), *((size[i], 1) for i in b), *((size[i] + size[j], 2) for i, j in combinations(b, 2))] for b in bins]
+    for a in range(len(bins)):
+        for b in range(len(bins)):
+            for (x, m), (y, n) in product(some[a], some[b]):
+                d = x - y
+                if a != b and m + n in (1, 2, 3) and (m, n) not in ((2, 0), (0, 2)) and 0 < d <= capacity - fill[b] and fill[b] - fill[a] + d > 0:
+                    return True
+    return False
+
+
+def test_local_search_saves_bins():
+    r = random.Random(8)
+    for n, best in ((20, 2), (60, 5), (200, 20)):
+        sizes = cut_bins(n, r)
+        before = op10_packing.best_fit(sizes, 2048)
+        after = op10_packing.local_search(before, sizes, 2048)
+        assert len(before) - len(after) >= best and len(after) <= n * 1.03 + 1
+        assert sorted(i for b in after for i in b) == list(range(len(sizes))) and max(sum(sizes[i] for i in b) for b in after) <= 2048
+    for _ in range(20):  # what is left is a local optimum, unless the bound says that no bin can be saved
+        sizes = [r.randint(5, 60) for _ in range(40)]
+        after = op10_packing.pack(sizes, 100)
+        loose = [sum(sizes[i] for i in b) for b in after if sum(sizes[i] for i in b) < 100]
+        assert sum(loose) > (len(loose) - 1) * 100 or not raising(after, sizes, 100)
+
+
+def test_packing_rounds_keep_every_piece(spark, monkeypatch):
+    """Many blocks: open bins are dealt whole and packed on, and no round adds a bin."""
+    sizes = cut_bins(120, random.Random(9))
+    rows = spark.createDataFrame([(d, 0, 0, n, 0, d) for d, n in enumerate(sizes)], op10_packing.PIECES)
+    monkeypatch.setattr(op10_packing, "pieces", lambda *_: rows)
+    got = op10_packing.packed(None, block=90).collect()
+    assert sorted(r.doc_id for r in got) == list(range(len(sizes)))
+    bins = {}
+    for r in got:
+        bins.setdefault(r.sequence_id, []).append((r.offset, r.length))
+    for b in bins.values():
+        ends = [0, *(o + n for o, n in sorted(b))]
+        assert [o for o, _ in sorted(b)] == ends[:-1] and ends[-1] <= 2048
+    assert 120 <= len(bins) <= 128 < len(op10_packing.best_fit(sizes, 2048))
+
+
+def test_packing_odd_rows(spark):
+    """Null ids, repeated rows and further columns: every row is packed for itself."""
+    data = [(None, "a b c", 1, 2), (None, "a b c", 1, 2), (7, None, 3, 4), (7, "x", 5, 6), (7, "x", 5, 6)]
+    docs = spark.createDataFrame(data, "doc_id long, text string, length int, block string")
+    got = [tuple(r) for r in op10_packing.packed(docs).select("doc_id", "length").collect()]
+    assert sorted(got, key=str) == sorted([(None, 4), (None, 4), (7, 1), (7, 2), (7, 2)], key=str)
