@@ -4,9 +4,10 @@
    points fall on random registers; a register keeps its earliest point x, stored as the truncated logarithm
    floor(1 - log_B(x)) with x scaled by RATE.  Registers of unions are maxima of registers, so sketches merge, and equal
    registers are as likely as the sets are similar.
-2. Classes.  Documents with equal sets (128-bit digest and size) become one class, named by its smallest doc_id.
+2. Classes.  Documents with equal sets (128-bit digest and size) become one class with a number of its own and one row, the
+   one with the smallest doc_id, that stands for its text.
 3. Bands.  BANDS bands of ROWS registers each; a band value shared by several classes is a bucket.  Each class is paired
-   with the bucket's smallest class only (a star, never all pairs).
+   with the bucket's first class only (a star, never all pairs).
 4. Joint estimate.  Pairs whose likelihood in J, given both set sizes, peaks below `floor` are set aside; the rest are
    confirmed on their full sets: 100 * intersection >= 80 * union.
 5. Components of confirmed links.  Classes that share a leader but still lie in different components are compared too,
@@ -15,8 +16,10 @@
 
 At similarity 0.8 a pair shares no band with a chance of (1 - 0.8^4)^32 < 5e-8.
 
-Nulls and empties: a document without words has an empty set, is linked with nothing and is kept; a null doc_id orders
-before all others as a key, and comes back as null.  Rows that share a doc_id are one node.  An empty table gives an empty result.
+Nulls and empties: a document without words has an empty set, is linked with nothing and is kept.  Rows are told apart by
+doc_id and text, so rows with a null doc_id, or with one doc_id and different texts, are documents of their own; a null doc_id
+is never the smallest of a component but where it has no other, and then component_id is null and the rows are kept.
+Only doc_id and text are read, so further columns cannot clash.  An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -37,7 +40,8 @@ REGISTERS, BANDS, ROWS = 128, 32, 4
 B, RATE = 1.001, 20.0
 FLOOR = 0.6
 BLOCK = 1024
-NONE = -(2**63)
+#: Parts into which the rows of a leader are dealt.
+SALTS = 64
 U = np.uint64
 
 
@@ -94,11 +98,16 @@ def estimate(a: np.ndarray, b: np.ndarray, na: np.ndarray, nb: np.ndarray) -> np
     return j[np.arange(len(a)), (more * np.log(up) + less * np.log(down) + same * np.log(even)).argmax(axis=1)]
 
 
-SKETCHED = "key long, n long, d1 long, d2 long, sketch binary"
+SKETCHED = "doc_id long, th long, n long, d1 long, d2 long, sketch binary"
+
+
+def identified(docs: DataFrame) -> DataFrame:
+    """docs with th, a hash of the text; rows with equal doc_id (null or not) and th are one document."""
+    return docs.withColumn("th", F.xxhash64("text"))
 
 
 def sketched(rows: DataFrame, width: int) -> DataFrame:
-    """key, set size, digest and sketch of every row of (key, text)."""
+    """doc_id, th, set size, digest and sketch of every row of (doc_id, th, text)."""
 
     def sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -109,7 +118,7 @@ def sketched(rows: DataFrame, width: int) -> DataFrame:
                 cuts = np.concatenate([[0], np.cumsum(sizes)])
                 sums = [np.concatenate([np.zeros(1, np.uint64), np.cumsum(vec.mix(values ^ U(s)), dtype=np.uint64)]) for s in (0x1234567, 0x89ABCDEF)]
                 d1, d2 = ((s[cuts[1:]] - s[cuts[:-1]]).view(np.int64) for s in sums)
-                yield pa.RecordBatch.from_arrays([part.column("key"), pa.array(sizes.astype(np.int64)), pa.array(d1), pa.array(d2), pa.array([r.tobytes() for r in regs], pa.binary())], names=["key", "n", "d1", "d2", "sketch"])
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("th"), pa.array(sizes.astype(np.int64)), pa.array(d1), pa.array(d2), pa.array([r.tobytes() for r in regs], pa.binary())], names=["doc_id", "th", "n", "d1", "d2", "sketch"])
 
     return rows.mapInArrow(sketch, SKETCHED)
 
@@ -147,7 +156,7 @@ def _likely(pairs: DataFrame, classes: DataFrame, floor: float) -> DataFrame:
     return joined.select("a", "b", "na", "nb", "sa", "sb").mapInArrow(judge, "a long, b long")
 
 
-def _confirmed(pairs: DataFrame, rows: DataFrame, width: int, percent: int) -> DataFrame:
+def _confirmed(pairs: DataFrame, texts: DataFrame, width: int, percent: int) -> DataFrame:
     """Pairs (a, b) whose full sets meet the threshold."""
 
     def confirm(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -163,11 +172,11 @@ def _confirmed(pairs: DataFrame, rows: DataFrame, width: int, percent: int) -> D
                 good = pa.array(100 * shared >= percent * (na + nb - shared))
                 yield pa.RecordBatch.from_arrays([part.column(c).filter(good) for c in "ab"], names=["a", "b"])
 
-    side = lambda x: rows.select(F.col("key").alias(x), F.col("text").alias(f"t{x}"))
+    side = lambda x: texts.select(F.col("rep").alias(x), F.col("text").alias(f"t{x}"))
     return pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "ta", "tb").mapInArrow(confirm, "a long, b long").distinct()
 
 
-def _sets(rows: DataFrame, reps: DataFrame, width: int) -> DataFrame:
+def _sets(texts: DataFrame, reps: DataFrame, width: int) -> DataFrame:
     """(rep, set): the set of each class in `reps` as sorted 32-bit hashes, one after the other."""
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -178,7 +187,7 @@ def _sets(rows: DataFrame, reps: DataFrame, width: int) -> DataFrame:
                 small = (vec.mix(values) >> U(32)).astype(np.uint32)
                 yield pa.RecordBatch.from_arrays([part.column("rep"), pa.array([small[e - n : e].tobytes() for e, n in zip(ends, sizes, strict=True)], pa.binary())], names=["rep", "set"])
 
-    return rows.join(reps, F.col("key") == F.col("rep")).dropDuplicates(["rep"]).select("rep", "text").mapInArrow(pack, "rep long, set binary")
+    return texts.join(reps, "rep").select("rep", "text").mapInArrow(pack, "rep long, set binary")
 
 
 def _meeting(table: pa.Table, percent: int) -> np.ndarray:
@@ -209,7 +218,7 @@ def _meeting(table: pa.Table, percent: int) -> np.ndarray:
     return np.stack([rep[x], rep[y]])
 
 
-def _crossing(stars: DataFrame, comps: DataFrame, rows: DataFrame, width: int, percent: int) -> DataFrame:
+def _crossing(stars: DataFrame, comps: DataFrame, texts: DataFrame, width: int, percent: int) -> DataFrame:
     """Pairs (a, b) of different components that share a leader and may meet the threshold.
 
     Classes of one bucket share its leader.  For a leader whose classes lie in several components, those outside the
@@ -219,8 +228,11 @@ def _crossing(stars: DataFrame, comps: DataFrame, rows: DataFrame, width: int, p
     tally = placed.groupBy("lead", "comp").agg(F.count(F.lit(1)).alias("size")).groupBy("lead")
     mixed = tally.agg(F.max_by("comp", F.struct("size", "comp")).alias("common"), F.max("size").alias("most"), F.sum("size").alias("all")).where("most < all")
     mixed = mixed.select("lead", "common", F.ceil((F.col("all") - F.col("most")) / BLOCK).alias("few"), F.ceil(F.col("most") / BLOCK).alias("many"))
-    placed = stored(placed.join(mixed, "lead"), "mixed")
-    sets = stored(_sets(rows, placed.select("rep").distinct(), width), "sets")
+    # a leader's rows are dealt into parts, so a hot one is not one task's
+    mixed = mixed.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    placed = placed.withColumn("salt", F.pmod(F.xxhash64("rep"), F.lit(SALTS)).cast("int"))
+    placed = stored(placed.join(mixed, ["lead", "salt"]).drop("salt"), "mixed")
+    sets = stored(_sets(texts, placed.select("rep").distinct(), width), "sets")
     rare = F.col("comp") != F.col("common")
     own = F.when(rare, F.pmod(F.xxhash64("rep"), F.col("few"))).otherwise(F.col("few") + F.pmod(F.xxhash64("rep"), F.col("many")))
     last = F.when(rare, F.col("few") + F.col("many") - 1).otherwise(F.col("few") - 1)
@@ -235,32 +247,49 @@ def _crossing(stars: DataFrame, comps: DataFrame, rows: DataFrame, width: int, p
 
 
 def linked(docs: DataFrame, width: int = 2, percent: int = 80, bands: int = BANDS, rows_per_band: int = ROWS, floor: float = FLOOR) -> DataFrame:
-    """key (doc_id), n (set size) and component_id (null for an empty set) for every row of `docs` (doc_id, text)."""
-    rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NONE)).alias("key"), "text")
+    """doc_id, th, n (set size), component_id and first_th for every row of `docs` (doc_id, text).
+
+    component_id and first_th name the first document of the component, by doc_id (null last) and th; an empty set's is its own.
+    """
+    rows = identified(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"))
     base = stored(sketched(rows, width), "sketches")
     digest = ["n", "d1", "d2"]
-    full = base.where("n > 0")
-    classes = stored(full.groupBy(*digest).agg(F.min("key").alias("rep"), F.first("sketch").alias("sketch")), "classes")
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("nameless"), "doc_id", "th")).alias("first")
+    classes = base.where("n > 0").groupBy(*digest).agg(first, F.first("sketch").alias("sketch"))
+    classes = stored(classes.withColumn("rep", F.monotonically_increasing_id()), "classes")
     banded = _banded(classes, bands, rows_per_band)
     leads = banded.groupBy("band").agg(F.min("rep").alias("lead"), F.max("rep").alias("last")).where("lead < last").drop("last")
     buckets = banded.join(leads, "band")
     stars = stored(buckets.where("lead < rep").select(F.col("lead").alias("a"), F.col("rep").alias("b")).distinct(), "stars")
-    links = stored(_confirmed(stored(_likely(stars, classes, floor), "likely"), rows, width, percent), "links")
     members = stars.select(F.explode(F.array("a", "b")).alias("v")).distinct()
+    # the one text of each class that shares a bucket
+    asked = classes.join(members, F.col("rep") == F.col("v")).select("rep", F.col("first.doc_id").alias("named"), F.col("first.th").alias("hash"))
+    texts = stored(rows.join(asked, F.col("doc_id").eqNullSafe(F.col("named")) & (F.col("th") == F.col("hash"))).dropDuplicates(["rep"]).select("rep", "text"), "texts")
+    links = stored(_confirmed(stored(_likely(stars, classes, floor), "likely"), texts, width, percent), "links")
     comps = stored(components.label(links, members, u="a", v="b"), "comps")
-    more = stored(_confirmed(stored(_crossing(stars, comps, rows, width, percent), "likely"), rows, width, percent), "links")
+    more = stored(_confirmed(stored(_crossing(stars, comps, texts, width, percent), "likely"), texts, width, percent), "links")
     joined = more.join(comps.select(F.col("v").alias("a"), F.col("comp").alias("ca")), "a").join(comps.select(F.col("v").alias("b"), F.col("comp").alias("cb")), "b")
     merged = components.label(joined.select("ca", "cb"), u="ca", v="cb")
-    final = comps.join(merged.select(F.col("v").alias("comp"), F.col("comp").alias("top")), "comp", "left").select(F.col("v").alias("rep"), F.coalesce("top", "comp").alias("component_id"))
-    named = classes.select(*digest, "rep").join(final, "rep", "left").select(*digest, F.coalesce("component_id", "rep").alias("component_id"))
-    return base.select("key", *digest).join(named, digest, "left").select("key", "n", "component_id")
+    final = comps.join(merged.select(F.col("v").alias("comp"), F.col("comp").alias("top")), "comp", "left").select(F.col("v").alias("rep"), F.coalesce("top", "comp").alias("comp"))
+    placed = classes.join(final, "rep", "left").select(*digest, "first", F.coalesce("comp", "rep").alias("comp"))
+    tops = placed.groupBy("comp").agg(F.min("first").alias("top"))
+    named = placed.join(tops, "comp").select(*digest, F.col("top.doc_id").alias("component_id"), F.col("top.th").alias("first_th"))
+    out = base.select("doc_id", "th", *digest).join(named, digest, "left")
+    empty = F.col("n") == 0
+    return out.select("doc_id", "th", "n", F.when(empty, F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"), F.when(empty, F.col("th")).otherwise(F.col("first_th")).alias("first_th"))
 
 
-def grouped(docs: DataFrame, width: int = 2, percent: int = 80) -> DataFrame:
+def deduplicated(docs: DataFrame, width: int = 2, percent: int = 80) -> DataFrame:
+    """The rows of `docs`, with all columns, that stand first in their component; of rows with equal doc_id and text, one."""
     found = linked(docs, width, percent)
-    real = lambda c: F.when(F.col(c) != NONE, F.col(c))
-    component = F.coalesce("component_id", "key")
-    return found.select(real("key").alias("doc_id"), F.col("n").alias("n_shingles"), F.when(component != NONE, component).alias("component_id"), (F.col("key") == component).alias("kept"))
+    first = found.where(F.col("doc_id").eqNullSafe(F.col("component_id")) & (F.col("th") == F.col("first_th")))
+    first = first.select(F.col("doc_id").alias("__id"), F.col("th").alias("__th")).distinct()
+    keyed = docs.withColumn("__hash", F.xxhash64("text"))
+    return keyed.join(first, F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("__hash") == F.col("__th")), "left_semi").dropDuplicates(["doc_id", "__hash"]).select(*docs.columns)
+
+
+def grouped(docs: DataFrame, width: int = 2, percent: int = 80) -> DataFrame:
+    return linked(docs, width, percent).select("doc_id", F.col("n").alias("n_shingles"), "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -42,8 +42,22 @@ def test_odd_rows(spark):
     for _, stage in corpus_pipeline.STAGES:
         at = stage(spark, at, SF).cache()
         at.count()
-    assert {r.doc_id for r in at.collect()} <= {4, None}
+    assert sorted(r.doc_id or 0 for r in at.collect()) == [0, 4]
     at = docs.limit(0)
     for _, stage in corpus_pipeline.STAGES:
         at = stage(spark, at, SF)
     assert at.count() == 0
+
+
+def test_every_distinct_text_is_kept(spark):
+    """Null and shared doc_ids: what the stages before packing keep is every text that nothing resembles, once."""
+    texts = ["Hello there world this is a first text", "Bonjour tout le monde et la ville", "Another wholly different English story", "Guten Tag die Welt ist schön", "One more tale of the old town hall"]
+    rows = [(1, texts[0]), (2, texts[1]), (None, texts[0]), (None, texts[1]), (None, texts[2]), (None, texts[2]), (9, texts[3]), (9, texts[4]), (9, texts[4])]
+    docs = spark.createDataFrame([(d, t, "en", "s", len(t)) for d, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    at = corpus_pipeline.near_duplicates(spark, docs, SF)
+    want = [(1, texts[0]), (2, texts[1]), (None, texts[2]), (9, texts[3]), (9, texts[4])]
+    assert at.columns == docs.columns and sorted(((r.doc_id, r.text) for r in at.collect()), key=str) == sorted(want, key=str)
+    for _, stage in corpus_pipeline.STAGES[2:4]:
+        at = stage(spark, at, SF)
+    assert sorted(((r.doc_id, r.text) for r in at.collect()), key=str) == sorted(want, key=str)
+    assert sorted(str(r.doc_id) for r in corpus_pipeline.packing(spark, at, SF).collect()) == ["1", "2", "9", "9", "None"]

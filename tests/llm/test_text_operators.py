@@ -309,6 +309,15 @@ def test_near_duplicates(spark, documents, odd):
     want = brute_groups(list(enumerate(texts)))
     got = {x.doc_id: (x.n_shingles, x.component_id) for x in op9_minhash.grouped(docs).collect()}
     assert got == want
+    a, b, c = (" ".join(f"{x}{i}" for i in range(40)) for x in "abc")
+    data = [(1, a), (2, b), (None, a), (None, b), (None, c), (None, c), (7, c + " x"), (9, "p q"), (9, "r s"), (None, "lone"), (None, None), (8, "")]
+    named = spark.createDataFrame([(d, t, 5) for d, t in data], "doc_id long, text string, n int")
+    got = sorted(((x.doc_id, x.n_shingles, x.component_id, x.kept) for x in op9_minhash.grouped(named).collect()), key=str)
+    want = [(1, 39, 1, True), (2, 39, 2, True), (None, 39, 1, False), (None, 39, 2, False), (None, 39, 7, False), (None, 39, 7, False), (7, 40, 7, True)]
+    want += [(9, 1, 9, True), (9, 1, 9, True), (None, 1, None, True), (None, 0, None, True), (8, 0, 8, True)]
+    assert got == sorted(want, key=str)
+    left = sorted(((x.doc_id, x.text, x.n) for x in op9_minhash.deduplicated(named).collect()), key=str)
+    assert left == sorted([(1, a, 5), (2, b, 5), (7, c + " x", 5), (9, "p q", 5), (9, "r s", 5), (None, "lone", 5), (None, None, 5), (8, "", 5)], key=str)
     assert op9_minhash.grouped(odd).count() == odd.count()
     assert op9_minhash.grouped(docs.limit(0)).count() == 0
 
@@ -340,7 +349,7 @@ def test_sketch_estimates():
 def test_token_ids():
     encoder, r = tokens.Encoder(limit=100_000), random.Random(6)
     texts = ["", None, " lead", "it's 12   x   ", "\n\n a\n b", "é  　 z", "x" * 3000, "tab\t a \t b", "don't we'll \x1c y", "a <|endoftext|> b"]
-    alphabets = ("ab  \n.é1'  s", "aZ9\n\n -\t\r'%\u3000ß²m", "ré 's\n.a1")
+    alphabets = ("ab  \n.é1'  s\xa0\u2028", "aZ9\n\n -\t\r'%\u3000ß²m", "ré 's\n.a1")
     texts += ["".join(r.choice(marks) for _ in range(r.randrange(60))) for _ in range(3000) for marks in alphabets]
     ids, off = encoder.encode(pa.array(texts, pa.string()))
     for i, t in enumerate(texts):
