@@ -6,7 +6,7 @@ of documents.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from coreforest.llm import op1_decontaminate, op4_pii, op6_langid, op9_minhash, op10_packing
@@ -24,12 +24,11 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each near-duplicate group stays: the one with the smallest doc_id; of repeated rows, one."""
-    linked = op9_minhash.linked(docs, SHINGLE, PERCENT)
-    kept = linked.where(F.col("key") == F.coalesce("component_id", "key")).select("key").distinct()
-    keyed = docs.withColumn("key", F.coalesce(F.col("doc_id").cast("long"), F.lit(op9_minhash.NONE)))
-    one = F.row_number().over(Window.partitionBy("key").orderBy(F.xxhash64("text")))
-    return keyed.join(kept, "key", "left_semi").withColumn("row", one).where("row = 1").select(*docs.columns)
+    """One document of each near-duplicate group stays: the one with the smallest doc_id (null last); of repeated rows, one.
+
+    Documents that share a doc_id, or have none, but differ in text each stand for themselves.
+    """
+    return op9_minhash.deduplicated(docs, SHINGLE, PERCENT)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
