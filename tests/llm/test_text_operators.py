@@ -102,6 +102,48 @@ def test_decontamination_finds_gathered_edits(place):
     assert {(t, i): d for t, i, d, _, _ in block.find(pa.array(texts))} == want
 
 
+def test_walks_alone_reach_their_recall():
+    """Without the exact pieces: random-walk keys at the largest distance, for items of 1 to 200 words."""
+    r = random.Random(11)
+    word = lambda: "".join(r.choice("abcdefghij") for _ in range(6))
+    for n in (1, 3, 5, 10, 25, 60, 200):
+        e = n // 5
+        for place in ("start", "end", "spread"):
+            items, texts = [], []
+            for _ in range(40):
+                words = [word() for _ in range(n)]
+                items.append(" ".join(words))
+                at = {"start": range(e), "end": range(n - e, n), "spread": r.sample(range(n), e)}[place]
+                for k in sorted(at, reverse=True):
+                    words[k : k + 1] = [[word()], [], [word(), words[k]]][r.randrange(3)]
+                texts.append(" ".join([*(word() for _ in range(9)), *words, *(word() for _ in range(9))]))
+            block = op1_decontaminate.Items(list(range(40)), items)
+            got = {(t, i) for t, i, *_ in block.find(pa.array(texts), exact=False)}
+            assert len(got & {(k, k) for k in range(40)}) >= 36, (n, place)
+            assert {(t, i) for t, i, *_ in block.find(pa.array(texts))} >= {(k, k) for k in range(40)}
+
+
+def test_decontamination_odd_rows(spark):
+    """Null and repeated ids, clashing columns and several blocks of items."""
+    item = " ".join(f"w{i}" for i in range(12))
+    other = " ".join(f"v{i}" for i in range(12))
+    rows = [(None, f"x {item} y", 1, "a"), (3, item, 2, "b"), (3, item, 2, "b"), (4, "clean text", 3, "c"), (5, None, None, None), (6, other, 4, "d")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, item_id int, distance string")
+    bench = spark.createDataFrame([(1, item, 0), (None, item, 0), (2, other, 0)], "item_id long, text string, doc_id int")
+    got = sorted(((r.doc_id, r.item_id) for r in op1_decontaminate.matches(docs, bench).collect()), key=str)
+    want = sorted([(None, 1), (None, None), (3, 1), (3, None), (3, 1), (3, None), (6, 2)], key=str)
+    assert got == want
+    left = op1_decontaminate.clean(docs, bench)
+    assert left.columns == docs.columns and {r.doc_id for r in left.collect()} == {4, 5}
+    whole = op1_decontaminate.blocks
+    try:
+        op1_decontaminate.blocks = lambda b: whole(b, 1)  # an item to a block
+        assert sorted(((r.doc_id, r.item_id) for r in op1_decontaminate.matches(docs, bench).collect()), key=str) == want
+        assert {r.doc_id for r in op1_decontaminate.clean(docs, bench).collect()} == {4, 5}
+    finally:
+        op1_decontaminate.blocks = whole
+
+
 # --- 2 ---------------------------------------------------------------------------------------------------------------
 
 
