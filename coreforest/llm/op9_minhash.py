@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from coreforest.llm import vec
-from coreforest.llm.shared import stored
+from coreforest.llm.shared import hot_join, stored
 from coreforest.operators import components
 
 REGISTERS, BANDS, ROWS = 128, 32, 4
@@ -255,7 +255,7 @@ def linked(docs: DataFrame, width: int = 2, percent: int = 80, bands: int = BAND
     base = stored(sketched(rows, width), "sketches")
     digest = ["n", "d1", "d2"]
     first = F.min(F.struct(F.col("doc_id").isNull().alias("nameless"), "doc_id", "th")).alias("first")
-    classes = base.where("n > 0").groupBy(*digest).agg(first, F.first("sketch").alias("sketch"))
+    classes = base.where("n > 0").groupBy(*digest).agg(first, F.first("sketch").alias("sketch"), F.count(F.lit(1)).alias("copies"))
     classes = stored(classes.withColumn("rep", F.monotonically_increasing_id()), "classes")
     banded = _banded(classes, bands, rows_per_band)
     leads = banded.groupBy("band").agg(F.min("rep").alias("lead"), F.max("rep").alias("last")).where("lead < last").drop("last")
@@ -271,10 +271,10 @@ def linked(docs: DataFrame, width: int = 2, percent: int = 80, bands: int = BAND
     joined = more.join(comps.select(F.col("v").alias("a"), F.col("comp").alias("ca")), "a").join(comps.select(F.col("v").alias("b"), F.col("comp").alias("cb")), "b")
     merged = components.label(joined.select("ca", "cb"), u="ca", v="cb")
     final = comps.join(merged.select(F.col("v").alias("comp"), F.col("comp").alias("top")), "comp", "left").select(F.col("v").alias("rep"), F.coalesce("top", "comp").alias("comp"))
-    placed = classes.join(final, "rep", "left").select(*digest, "first", F.coalesce("comp", "rep").alias("comp"))
-    tops = placed.groupBy("comp").agg(F.min("first").alias("top"))
-    named = placed.join(tops, "comp").select(*digest, F.col("top.doc_id").alias("component_id"), F.col("top.th").alias("first_th"))
-    out = base.select("doc_id", "th", *digest).join(named, digest, "left")
+    placed = stored(classes.join(final, "rep", "left").select(*digest, "first", "copies", F.coalesce("comp", "rep").alias("comp")), "placed")
+    tops = stored(placed.groupBy("comp").agg(F.min("first").alias("top"), F.count(F.lit(1)).alias("size")), "tops")
+    named = hot_join(placed, tops, ["comp"], "size", placed.count()).select(*digest, "copies", F.col("top.doc_id").alias("component_id"), F.col("top.th").alias("first_th"))
+    out = hot_join(base.select("doc_id", "th", *digest), stored(named, "named"), digest, "copies", base.count(), "left")
     empty = F.col("n") == 0
     return out.select("doc_id", "th", "n", F.when(empty, F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"), F.when(empty, F.col("th")).otherwise(F.col("first_th")).alias("first_th"))
 
