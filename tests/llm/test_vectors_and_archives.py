@@ -85,6 +85,16 @@ def test_links_between_large_groups_of_near_copies(spark):
         assert got == {i: (int(want[i]), int(comp[i])) for i in range(len(x))}
 
 
+def test_vectors_odd_rows(spark):
+    """Null and shared ids, repeated rows and clashing columns: every row stands for itself."""
+    a, b = [1.0, 0.0, 0.0], [0.0, 1.0, 0.0]
+    data = [(None, a, 0, 1), (5, a, 0, 1), (5, a, 0, 1), (None, b, 0, 1), (None, b, 0, 1), (8, [0.0, 0.0, 1.0], 0, 1), (8, a, 1, 1), (None, None, 0, 1), (4, a, None, 1)]
+    df = spark.createDataFrame(data, "vec_id long, embedding array<float>, label int, node int")
+    got = sorted((tuple(r) for r in op7_embeddings.linked(df).collect()), key=str)
+    want = [(None, 2, 5, False), (5, 2, 5, True), (5, 2, 5, True), (None, 1, None, True), (None, 1, None, True), (8, 0, 8, True), (8, 0, 8, True), (None, 0, None, True), (4, 0, 4, True)]
+    assert got == sorted(want, key=str)
+
+
 def test_archives(spark, tmp_path):
     big = "<p>" + "é" * 700 + "\r\n\r\nend</p>"
     data = [(1, "http://a/1", big), (2, "http://a/ 2", big), (3, None, "small"), (4, "http://a/4", "small"), (5, "http://a/5", None), (6, "http://a/6", ""), (7, "u\r\nx", big), (None, "http://a/n", big), (9, "http://a/9", "x" * 1000), (9, "http://a/9", "x" * 1000)]
