@@ -191,11 +191,51 @@ def test_template_deduction(spark):
         assert got[i] == ("Body %d " % i + "word%d " % i * 30).strip()
     assert got[90] == got[91] == "" and got[92] == "x"
     template = op3_html.templates(pages.where("page_id < 12")).collect()
-    assert [r.role for r in template if r.slot] == ["/html/body/div.x#/div.y"]
-    assert len({r.equivalence_class for r in template}) == 1
+    assert [r.name for r in template if r.slot] == ["div.y"]
+    assert len({r.equivalence_class for r in template if not r.template}) == 1
     assert op3_html.extracted(pages.limit(0)).count() == 0
 
 
+def layouts():
+    """(host, html, main text) of several layouts, with names that say nothing or mislead."""
+    r = random.Random(12)
+    word = lambda: "".join(r.choice("abcdefgh") for _ in range(r.randint(2, 7)))
+    words = lambda a, b: " ".join(word() for _ in range(r.randint(a, b)))
+    out = []
+    for i in range(8):
+        title, parts = words(3, 6), [words(30, 60) for _ in range(r.randint(2, 4))]
+        body = "".join(f"<p>{p}</p>" for p in parts)
+        main = " ".join([title, *parts])
+        menu = "".join(f"<li><a href='/{k}'>{word()}</a></li>" for k in range(4))
+        # no semantic tags, class names without sense, a block that repeats inside the content
+        out.append(("plain", f"<body><div class=qa><ul>{menu}</ul></div><div class=qb><h1>{title}</h1>{body}<div class=qz>Send this page to a friend</div></div><div class=qc>Printed by us {word()}</div></body>", main))
+        # the article's own class names something that is left out elsewhere
+        out.append(("named", f"<body><nav>{menu}</nav><article class='social discussion'><h1>{title}</h1>{body}</article><footer>{word()}</footer></body>", main))
+        # articles are teasers, the text is elsewhere
+        out.append(("teaser", f"<body><div id=wrap><div id=text><h2>{title}</h2>{body}</div></div><section><article>{words(2, 3)}</article><article>{words(2, 3)}</article></section></body>", main))
+        # tables as layout
+        out.append(("table", f"<body><table><tr><td>{menu}</td><td><div class=c{i}><div class=w><h3>{title}</h3>{body}</div></div></td></tr></table></body>", main))
+        # comments and adverts inside the content vary like it: only their names tell
+        out.append(("inside", f"<body><main><article><h1>{title}</h1>{body}<div class=ad>{words(2, 5)}</div><section class=comments><p>{words(3, 8)}</p></section></article></main></body>", main))
+    return out
+
+
+def test_layouts(spark):
+    data = [(i, f"http://{host}.example/{i}", html, main) for i, (host, html, main) in enumerate(layouts())]
+    pages = spark.createDataFrame([d[:3] for d in data], "page_id long, url string, html string")
+    got = {r.page_id: r.text for r in op3_html.extracted(pages).collect()}
+    wrong = [i for i, _, _, main in data if got[i] != main]
+    assert not wrong, (data[wrong[0]], got[wrong[0]])
+    # without the template the same pages come out wrong, so it is the deduction that decides
+    alone = {i: op3_html.Page(html).text(None) for i, _, html, _ in data}
+    assert {host for i, url, _, main in data for host in [url[7:].split(".")[0]] if alone[i] != main} == {"plain", "teaser", "table"}
+
+
+def test_deep_pages():
+    page = op3_html.Page("<div>" * 4000 + "deep" + "</div>" * 4000)
+    assert page.text(None) == "deep" and page.text(page.key[-1]) == "deep"
+
+
 def test_pages_by_brute_force(spark):
     def brute(h):
         a = re.search(r"<article>(.*?)</article>", h, re.S).group(1)
