@@ -305,7 +305,8 @@ TEMPLATES = "host string, key long, name string, equivalence_class long, nested_
 
 def templates(pages: DataFrame) -> DataFrame:
     """Every host's template: tokens, their equivalence classes and nesting, which is the content slot and which is template text."""
-    stats = stored(token_statistics(pages), "tokens")
+    # text on too few pages for any host is left behind before tokens meet by host
+    stats = stored(token_statistics(pages).where((F.col("name") != TEXT) | (F.col("pages") >= TEXT_SHARE * TEXT_PAGES)), "tokens")
     hosts = stats.where("key = 0").select("host", F.col("pages").alias("n"))
     valid = stats.join(hosts, "host").where((F.col("pages") >= LEAST_SHARE * F.col("n")) & ((F.col("name") != TEXT) | (F.col("pages") >= TEXT_SHARE * F.col("n")) & (F.col("n") >= TEXT_PAGES)))
     return valid.drop("n").groupBy("host").applyInPandas(deduce, TEMPLATES)
