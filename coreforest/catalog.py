@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coreforest import oracles, workloads
+from coreforest import oracles, surface, workloads
 from coreforest.operators import baselines, clique, components, coreness, cores, cost, densest, engagement, extensions, forest, forest_index, graph, layout, metrics, partitioners, pipeline, primary, rank, rollup, search
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -105,16 +105,13 @@ for g in ("doc_line", "geo_hierarchy"):
 _add("nodes__shells__page_target", _on("page_target", lambda s: _nodes(forest.build_by_shells(s.edges, s.cores))), _node["page_target"])
 _add("nodes__bisection__page_link", _on("page_link", lambda s: _nodes(forest.build_by_bisection(s.edges, s.cores))), _node["page_link"])
 _add("nodes__bisection__geo_hierarchy", _on("geo_hierarchy", lambda s: _nodes(forest.build_by_bisection(s.edges, s.cores))), _node["geo_hierarchy"])
-for p in partitioners.PARTITIONERS:
+for p in ("label_propagation", "multilevel"):
     _add(f"partition_cut__{p}__page_link", _on("page_link", lambda s, p=p: partitioners.cut_size(s.edges, partitioners.PARTITIONERS[p](s.edges, s.cores.select("v"), 4))))
 _add("components__hashmin__page_link", _on("page_link", lambda s: components.label(s.edges, method="hashmin")), ORACLES["components__page_link"])
 
 # --- applications ----------------------------------------------------------------------------------------------------
 for g in ("doc_line", "geo_hierarchy"):
-    _add(f"densest__quality__{g}", _on(g, lambda s: densest.quality(s.edges, s.cores, s.membership, s.nodes)))
     _add(f"densest__serial_best__{g}", _on(g, lambda s: densest.best_average_degree_serial(s.edges, s.membership, s.nodes).select("pivot", "k", "n", "m2", "b", F.round("average_degree", 6).alias("score"))), ORACLES[f"best_core_average_degree__{g}"])
-    _add(f"clique_size__{g}", _on(g, lambda s: clique.maximum(s.edges, s.cores).agg(F.count(F.lit(1)).alias("clique_size"))))
-_add("densest__exact__page_target", _on("page_target", lambda s: densest.exact_flow(s.edges)))
 
 
 def _clique_inside(s: pipeline.Solved) -> DataFrame:
@@ -130,33 +127,20 @@ _add("threshold__geo_hierarchy", _on("geo_hierarchy", lambda s: search.threshold
 _add("path_to_root__geo_hierarchy", _on("geo_hierarchy", lambda s: forest_index.ancestors(forest_index.number(s.nodes), s.membership, 1337).select("pivot", "k")), oracles.recursive(oracles.labels(workloads.duckdb_sql("geo_hierarchy")) + ",\nwalk AS (SELECT node.pivot, node.k, node.parent FROM node JOIN member ON member.pivot = node.pivot WHERE member.v = 1337 UNION SELECT node.pivot, node.k, node.parent FROM walk JOIN node ON node.pivot = walk.parent)", "SELECT pivot, k FROM walk"))
 _add("core_of__geo_hierarchy", _on("geo_hierarchy", lambda s: forest_index.core_of(forest_index.number(s.nodes), s.membership, 1337, 4).select("pivot", "k")), oracles.recursive(oracles.labels(workloads.duckdb_sql("geo_hierarchy")) + ",\nwalk AS (SELECT node.pivot, node.k, node.parent FROM node JOIN member ON member.pivot = node.pivot WHERE member.v = 1337 UNION SELECT node.pivot, node.k, node.parent FROM walk JOIN node ON node.pivot = walk.parent)", "SELECT pivot, k FROM walk WHERE k >= 4 ORDER BY k LIMIT 1"))
 _add("layers__doc_line", _on("doc_line", lambda s: layout.layers(s.cores)), oracles.recursive(oracles.base(workloads.duckdb_sql("doc_line")), "SELECT c AS k, count(*) AS vertices FROM core GROUP BY c"))
-_add("tree_layout__doc_line", _on("doc_line", lambda s: layout.tree_layout(forest_index.number(s.nodes))))
 _ACT = "act AS (SELECT user_id AS v, count(*) AS x FROM events GROUP BY user_id)"
 _add("engagement__user_cohour", lambda spark, sf_dir: engagement.by_coreness(solved(spark, sf_dir, "user_cohour").cores, _activity(spark, sf_dir)), oracles.recursive(oracles.base(workloads.duckdb_sql("user_cohour")) + ",\n" + _ACT, "SELECT c, count(*) AS users, round(avg(coalesce(x, 0)), 6) AS average FROM core LEFT JOIN act ON act.v = core.v GROUP BY c"))
-_add("engagement__correlation__user_cohour", lambda spark, sf_dir: engagement.correlation(solved(spark, sf_dir, "user_cohour").cores, _activity(spark, sf_dir)))
 _add("modularity_of_nations__customer_copurchase", lambda spark, sf_dir: metrics.modularity_partition(solved(spark, sf_dir, "customer_copurchase").edges, spark.read.parquet(f"{sf_dir}/customer.parquet").select(F.col("c_nationkey").alias("community"), F.col("c_custkey").alias("v"))).select(F.round("modularity", 6).alias("modularity")), f"WITH g AS ({workloads.duckdb_sql('customer_copurchase')}), e AS (SELECT x.c_nationkey AS a, y.c_nationkey AS b FROM g JOIN customer x ON x.c_custkey = u JOIN customer y ON y.c_custkey = v), p AS (SELECT a AS c, a = b AS i FROM e UNION ALL SELECT b, a = b FROM e), t AS (SELECT c, count(*) FILTER (WHERE i) AS m2, count(*) AS vol FROM p GROUP BY c) SELECT round(sum(m2 / w - (vol / w) ** 2), 6) AS modularity FROM t, (SELECT sum(vol)::DOUBLE AS w FROM t)")
 
 
-def _weights(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/customer.parquet").select(F.col("c_custkey").alias("v"), F.col("c_acctbal").alias("w"))
-
-
-_add("influential__customer_copurchase", lambda spark, sf_dir: extensions.influential(solved(spark, sf_dir, "customer_copurchase").edges, solved(spark, sf_dir, "customer_copurchase").cores, _weights(spark, sf_dir), 4, 5))
-
-
-def _attributed(spark: SparkSession, sf_dir: str) -> DataFrame:
-    words = spark.read.parquet(f"{sf_dir}/documents.parquet").select(F.col("doc_id").alias("v"), F.array("lang", "source").alias("words"))
-    return extensions.attributed(solved(spark, sf_dir, "doc_line").edges, words, 17, 3)
-
-
-_add("attributed__doc_line", _attributed)
-_add("trussness__page_link", _on("page_link", lambda s: extensions.trussness(s.edges)))
-_add("truss_forest__page_link", _on("page_link", lambda s: extensions.truss_forest(s.edges)[0]))
-_add("edgeconn_forest__page_link", _on("page_link", lambda s: extensions.edgeconn_forest(s.edges, 4)))
+_add("edgeconn_forest__page_link", _on("page_link", lambda s: extensions.edgeconn_forest(s.edges)))
 _add("triangle_work__doc_line", _on("doc_line", lambda s: primary.triangle_work(s.edges)), f"WITH g AS MATERIALIZED ({workloads.duckdb_sql('doc_line')}), d AS (SELECT s, count(*) AS k FROM (SELECT u AS s FROM g UNION ALL SELECT v FROM g) GROUP BY s) SELECT sum(least(x.k, y.k))::BIGINT AS work FROM g JOIN d x ON x.s = u JOIN d y ON y.s = v")
 _add("full_pipeline__geo_hierarchy", lambda spark, sf_dir: pipeline.run(workloads.edges(spark, sf_dir, "geo_hierarchy")).select("pivot", "k", "n", "m2", "b", F.round("average_degree", 6).alias("score")), ORACLES["best_core_average_degree__geo_hierarchy"])
 
 
+for _name, (_query, _sql) in surface.queries(_on, solved, _activity).items():
+    _add(_name, _query, _sql)
+
+
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The best core by average degree of the branching workload."""
     return pipeline.run(workloads.edges(spark, sf_dir, "geo_hierarchy")).select("pivot", "k", "n", "m2", "b", F.round("average_degree", 6).alias("score"))

@@ -6,7 +6,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from coreforest.operators import graph
+from coreforest.operators import graph, rank
 from coreforest.operators.cores import k_cores
 from coreforest.plans.durable import remove, stored
 
@@ -19,20 +19,42 @@ def influential(edges: DataFrame, cores: DataFrame, weight: DataFrame, k: int, r
     """
     inside = stored(k_cores(edges, cores, k), "inside")
     pair = edges.join(inside.select(F.col("v").alias("u"), "pivot"), "u").join(inside.select("v"), "v", "left_semi")
-    rows = pair.select("pivot", F.lit(0).alias("kind"), F.col("u").cast("double").alias("x"), F.col("v").cast("double").alias("y"))
-    rows = rows.unionByName(inside.join(weight, "v").select("pivot", F.lit(1).alias("kind"), F.col("v").cast("double").alias("x"), F.col("w").cast("double").alias("y")))
+    rows = pair.select("pivot", F.lit(0).alias("kind"), F.col("u").alias("x"), F.col("v").alias("y"), F.lit(0.0).alias("w"))
+    rows = rows.unionByName(inside.join(weight, "v").select("pivot", F.lit(1).alias("kind"), F.col("v").alias("x"), F.col("v").alias("y"), F.col("w").cast("double").alias("w")))
 
     def peel(table: pa.Table) -> pa.Table:
-        kind, x, y = (table.column(c).to_numpy() for c in ("kind", "x", "y"))
+        kind, x, y, weights = (table.column(c).to_numpy() for c in ("kind", "x", "y", "w"))
         near: dict[int, set[int]] = {}
-        for a, b in zip(x[kind == 0].astype(int).tolist(), y[kind == 0].astype(int).tolist(), strict=True):
+        for a, b in zip(x[kind == 0].tolist(), y[kind == 0].tolist(), strict=True):
             near.setdefault(a, set()).add(b)
             near.setdefault(b, set()).add(a)
-        w = dict(zip(x[kind == 1].astype(int).tolist(), y[kind == 1].tolist(), strict=True))
-        found: list[tuple[float, list[int]]] = []
-        for lightest in sorted((v for v in near if v in w), key=lambda v: (w[v], v)):
+        w = dict(zip(x[kind == 1].tolist(), weights[kind == 1].tolist(), strict=True))
+        order = sorted((v for v in near if v in w), key=lambda v: (w[v], v))
+        whole = {v: set(n) for v, n in near.items()}
+        leaders, gone = [], []  # vertices that lead a community, and what falls with each: one pass over the edges
+        for lightest in order:
             if lightest not in near:
                 continue
+            fallen, going = [], [lightest]
+            leaders.append(lightest)
+            while going:
+                v = going.pop()
+                fallen.append(v)
+                for q in near.pop(v, ()):
+                    near[q].discard(v)
+                    if len(near[q]) < k and q not in going:
+                        going.append(q)
+            gone.append(sorted(set(fallen)))
+        # the last r leaders are the heaviest; only their communities are walked
+        near, found = {}, []
+        for lightest, fallen in list(zip(leaders, gone, strict=True))[::-1][:r]:
+            for v in fallen:
+                near[v] = set()
+            for v in fallen:
+                for q in whole[v]:
+                    if q in near:
+                        near[v].add(q)
+                        near[q].add(v)
             seen, todo = {lightest}, [lightest]
             while todo:
                 for q in near[todo.pop()]:
@@ -40,13 +62,6 @@ def influential(edges: DataFrame, cores: DataFrame, weight: DataFrame, k: int, r
                         seen.add(q)
                         todo.append(q)
             found.append((w[lightest], sorted(seen)))
-            going = [lightest]
-            while going:
-                v = going.pop()
-                for q in near.pop(v, ()):
-                    near[q].discard(v)
-                    if len(near[q]) < k and q not in going:
-                        going.append(q)
         top = sorted(found, key=lambda f: (-f[0], f[1]))[:r]
         return pa.table({"influence": pa.array([f[0] for f in top], pa.float64()), "members": pa.array([f[1] for f in top], pa.list_(pa.int64()))})
 
@@ -129,14 +144,16 @@ def trussness(edges: DataFrame) -> DataFrame:
 def truss_forest(edges: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(nodes, membership) over edges: the forest of triangle-connected k-trusses, by the core forest's builder.
 
-    Edges become vertices (numbered by a packed id table), triangles link them at the least trussness of their sides.
+    Edges become vertices (up to 2^31 ends), triangles link them at the least trussness of their sides.
     """
     from coreforest.operators.forest import build
 
     truss = stored(trussness(edges), "truss")
-    place = stored(truss.select("u", "v", "t", F.row_number().over(Window.partitionBy("u").orderBy("v")).alias("i")), "place")
-    base = place.groupBy("u").agg(F.count(F.lit(1)).alias("n")).select("u", F.coalesce(F.sum("n").over(Window.orderBy("u").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
-    ids = stored(place.join(base, "u").select("u", "v", "t", (F.col("before") + F.col("i") - 1).alias("e")), "ids")
+    # an edge is numbered by the dense numbers of its ends, so numbers follow the order of edges without a global window
+    ends = rank.dense_rank_ids(graph.vertices_of(edges).withColumn("c", F.lit(0)))
+    ends = stored(ends.select("v", F.col("rank").alias("r")), "ends")
+    numbered = truss.join(ends.withColumnsRenamed({"v": "u", "r": "a"}), "u").join(ends.withColumnRenamed("r", "b"), "v")
+    ids = stored(numbered.select("u", "v", "t", (F.shiftleft("a", 31) + F.col("b")).alias("e")), "ids")
     tri = _triangles(edges)
     for a, b, n in (("x", "y", "e1"), ("x", "z", "e2"), ("y", "z", "e3")):
         tri = tri.join(ids.select(F.col("u").alias(a), F.col("v").alias(b), F.col("e").alias(n), F.col("t").alias(f"t{n}")), [a, b])
@@ -144,7 +161,7 @@ def truss_forest(edges: DataFrame) -> tuple[DataFrame, DataFrame]:
     # within one triangle a path of two links at its level; the side of least trussness is always one of their ends
     lead = F.when(F.col("te1") == low, F.col("e1")).when(F.col("te2") == low, F.col("e2")).otherwise(F.col("e3"))
     links = tri.select(lead.alias("u"), F.explode(F.array("e1", "e2", "e3")).alias("v")).where("u != v")
-    nodes, membership = build(graph.normalise(links, "u", "v"), ids.select(F.col("e").alias("v"), F.col("t").alias("c")))
+    nodes, membership = build(graph.normalise(links), ids.select(F.col("e").alias("v"), F.col("t").alias("c")))
     return nodes, membership.join(ids.select(F.col("e").alias("v"), F.col("u").alias("a"), F.col("v").alias("b")), "v").select(F.col("a").alias("u"), F.col("b").alias("v"), F.col("c").alias("t"), "pivot")
 
 
@@ -180,16 +197,20 @@ def _min_cut(near: dict[int, dict[int, int]]) -> tuple[int, set[int]]:
     return best
 
 
-def edgeconn_forest(edges: DataFrame, kmax: int) -> DataFrame:
-    """(k, comp, v): the k-edge-connected components for k = 1 .. kmax with more than one vertex.
+def edgeconn_forest(edges: DataFrame, kmax: int | None = None) -> DataFrame:
+    """(k, comp, parent, v): the k-edge-connected components with more than one vertex, for k up to `kmax` or until none is left.
+
+    comp is a component's least vertex, parent the component of level k - 1 around it (null at the top).
 
     A k-edge-connected component lies inside a connected k-core of its parent, so each level prunes by coreness, and cuts
     each remaining component in a task of its own.
     """
     from coreforest.operators.coreness import coreness
 
-    now, out = stored(edges, "edges"), []
-    for k in range(1, kmax + 1):
+    now, out, k = stored(edges, "edges"), [], 0
+    above = edges.select("v", F.col("u").alias("parent")).limit(0)
+    while kmax is None or k < kmax:
+        k += 1
         inside = stored(k_cores(now, coreness(now), k), "inside")
         rows = now.join(inside.select(F.col("v").alias("u"), "pivot"), "u").join(inside.select("v", F.col("pivot").alias("p2")), "v").where("pivot = p2").select("pivot", "u", "v")
 
@@ -227,9 +248,10 @@ def edgeconn_forest(edges: DataFrame, kmax: int) -> DataFrame:
         found = stored(rows.groupBy("pivot").applyInArrow(split, "comp long, v long"), "level")
         if not found.limit(1).count():
             break
-        out.append(found.select(F.lit(k).alias("k"), "comp", "v"))
+        out.append(found.join(above, "v", "left").select(F.lit(k).alias("k"), "comp", "parent", "v"))
+        above = found.select("v", F.col("comp").alias("parent"))
         now = stored(now.join(found.select(F.col("v").alias("u"), F.col("comp").alias("cu")), "u").join(found.select("v", "comp"), "v").where("cu = comp").select("u", "v"), "edges")
-    result = out[0] if out else edges.select(F.lit(0).alias("k"), F.col("u").alias("comp"), "v").limit(0)
+    result = out[0] if out else edges.select(F.lit(0).alias("k"), F.col("u").alias("comp"), F.col("u").alias("parent"), "v").limit(0)
     for part in out[1:]:
         result = result.unionByName(part)
     return result

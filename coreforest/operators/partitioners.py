@@ -11,7 +11,8 @@ from coreforest.plans.durable import stored
 
 
 def by_hash(edges: DataFrame, vertices: DataFrame, parts: int) -> DataFrame:
-    return vertices.select("v", F.pmod(F.xxhash64("v"), F.lit(parts)).cast("int").alias("part"))
+    """Parts by a multiplicative hash, the same on every engine."""
+    return vertices.select("v", F.expr(f"cast(pmod(pmod(v, 2147483648L) * 2654435761L, 4294967296L) div 65536L % {parts} AS int)").alias("part"))
 
 
 def by_range(edges: DataFrame, vertices: DataFrame, parts: int) -> DataFrame:

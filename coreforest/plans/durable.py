@@ -9,11 +9,13 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def folder(spark: SparkSession, name: str) -> str:
-    """A fresh path under the cluster's checkpoint folder; a local folder only where none is set, as in tests."""
+    """A fresh path under the cluster's checkpoint folder; a local folder only where none is set on one machine, as in tests."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
         found = spark.sparkContext.getCheckpointDir()
         if not found:
+            if not spark.sparkContext.master.startswith("local"):
+                raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
             spark.sparkContext.setCheckpointDir(f"file://{tempfile.mkdtemp(prefix='coreforest-')}")
             found = spark.sparkContext.getCheckpointDir()
         base = found
