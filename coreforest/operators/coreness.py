@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from coreforest.operators import graph
-from coreforest.plans.durable import remove, stored
+from coreforest.plans.durable import bucketed, remove, stored
 
 #: Edges up to which `coreness` uses the one-task kernel (16 bytes an edge; far below a task's memory).
 SMALL = 5_000_000
@@ -26,8 +26,11 @@ def _with_isolated(found: DataFrame, vertices: DataFrame | None) -> DataFrame:
     return vertices.select(F.col("v").cast("long").alias("v")).distinct().join(found, "v", "left").select("v", F.coalesce("c", F.lit(0)).cast("int").alias("c"))
 
 
-def peel_arrays(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(ids, coreness): a whole bucket of smallest-degree vertices is removed at a time."""
+def peel_arrays(u: np.ndarray, v: np.ndarray, fixed: np.ndarray | None = None, k: int = 0) -> tuple[np.ndarray, np.ndarray]:
+    """(ids, coreness): a whole bucket of smallest-degree vertices is removed at a time, from degree k on.
+
+    Vertices in `fixed` are never removed and left out of the answer: the denser part around a band.
+    """
     ids, flat = np.unique(np.concatenate([u, v]), return_inverse=True)
     a, b = flat[: len(u)], flat[len(u) :]
     src = np.concatenate([a, b])
@@ -35,10 +38,11 @@ def peel_arrays(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     dst = np.concatenate([b, a])[order]
     off = np.searchsorted(src[order], np.arange(len(ids) + 1))
     deg = np.diff(off)
-    core, gone, k, left = np.zeros(len(ids), np.int32), np.zeros(len(ids), dtype=bool), 0, len(ids)
+    gone = np.isin(ids, fixed) if fixed is not None else np.zeros(len(ids), dtype=bool)
+    mine = ~gone
+    core, left = np.zeros(len(ids), np.int32), int(mine.sum())
     while left:
-        alive = deg[~gone]
-        k = max(k, int(alive.min()))
+        k = max(k, int(deg[~gone].min()))
         front = np.flatnonzero(~gone & (deg <= k))
         while len(front):
             core[front] = k
@@ -51,7 +55,7 @@ def peel_arrays(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
             touched, lost = np.unique(near, return_counts=True)
             deg[touched] -= lost
             front = touched[deg[touched] <= k]
-    return ids, core
+    return ids[mine], core[mine]
 
 
 def kernel(edges: DataFrame) -> DataFrame:
@@ -66,31 +70,28 @@ def kernel(edges: DataFrame) -> DataFrame:
     return edges.select("u", "v").repartition(1).mapInArrow(run, "v long, c int")
 
 
-def peel(edges: DataFrame, vertices: DataFrame | None = None, width: int = 1, jump: bool = False) -> DataFrame:
-    """Level-synchronous peeling: vertices of residual degree at most k go, their neighbours lose degree, then k rises.
+def _lowered(links: DataFrame, live: DataFrame, going: DataFrame) -> DataFrame:
+    """Residual degrees after `going` has left."""
+    lost = links.join(going.withColumnRenamed("v", "src"), "src", "left_semi").groupBy(F.col("dst").alias("v")).agg(F.count(F.lit(1)).alias("lost"))
+    return live.join(going, "v", "left_anti").join(lost, "v", "left").select("v", (F.col("deg") - F.coalesce("lost", F.lit(0))).alias("deg"))
+
+
+def peel(edges: DataFrame, vertices: DataFrame | None = None) -> DataFrame:
+    """Level-synchronous peeling: vertices of residual degree at most k go, their neighbours lose degree, then k rises by one.
 
-    k rises by one a time, or with `jump` to the next non-empty level; an empty level costs no job either way, since the
-    least degree is known.  Every `width` rounds the finished shells are folded into one table.
+    An empty level costs no job, since the least degree is known.
     """
     links = stored(graph.arcs(edges), "arcs")
     live = stored(links.groupBy(F.col("src").alias("v")).agg(F.count(F.lit(1)).alias("deg")), "live")
     done: list[DataFrame] = []
     k = 0
-    while True:
-        least = live.agg(F.min("deg")).first()[0]
-        if least is None:
-            break
-        while least > k:
-            k = least if jump else k + 1
+    while (least := live.agg(F.min("deg")).first()[0]) is not None:
+        k = max(k, least)
         going = stored(live.where(F.col("deg") <= k).select("v"), "going")
         done.append(going.select("v", F.lit(k).cast("int").alias("c")))
-        lost = links.join(going.withColumnRenamed("v", "src"), "src", "left_semi").groupBy(F.col("dst").alias("v")).agg(F.count(F.lit(1)).alias("lost"))
-        left = live.join(going, "v", "left_anti").join(lost, "v", "left").select("v", (F.col("deg") - F.coalesce("lost", F.lit(0))).alias("deg"))
-        new = stored(left, "live")
+        new = stored(_lowered(links, live, going), "live")
         remove(live)
         live = new
-        if width > 1 and len(done) % width == 0:
-            done = [stored(_union(done), "done")]
     return _with_isolated(_union(done) if done else links.select(F.col("src").alias("v"), F.lit(0).alias("c")).limit(0), vertices)
 
 
@@ -100,9 +101,50 @@ def _union(parts: list[DataFrame]) -> DataFrame:
     return parts[0]
 
 
-def peel_bucketed(edges: DataFrame, vertices: DataFrame | None = None, width: int = 16) -> DataFrame:
-    """Peeling that jumps to the next non-empty bucket and folds finished shells every `width` rounds."""
-    return peel(edges, vertices, width, jump=True)
+def _band(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    parts = list(batches)
+    if parts and sum(p.num_rows for p in parts):
+        u, v, high, k = (np.concatenate([p.column(c).to_numpy(zero_copy_only=False) for p in parts]) for c in ("u", "v", "high", "k"))
+        ids, core = peel_arrays(u, v, v[high], int(k[0]))
+        yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(core, pa.int32())], names=["v", "c"])
+
+
+def peel_bucketed(edges: DataFrame, vertices: DataFrame | None = None, width: int = 16, small: int = SMALL) -> DataFrame:
+    """Peeling by bands of `width` levels, each begun at the least degree there is.
+
+    Distributed rounds remove what falls below the band's end, whatever its level, so a band costs its own rounds and not
+    those of each level in it; then the levels inside the band are told apart on the band's edges alone, of which there is a
+    fraction: in one task up to `small` edges, else band by band of a quarter of the width down to single levels.
+    """
+    links = stored(graph.arcs(edges), "arcs")
+    degrees = links.groupBy(F.col("src").alias("v")).agg(F.count(F.lit(1)).alias("deg"))
+    done: list[DataFrame] = []
+
+    def bands(live: DataFrame, width: int, end: int | None) -> None:
+        while (least := live.agg(F.min("deg")).first()[0]) is not None and (end is None or least < end):
+            top = least + width if end is None else min(least + width, end)
+            start, out = live, []
+            while True:
+                going = stored(live.where(F.col("deg") < top).select("v"), "going")
+                if not going.limit(1).count():
+                    break
+                out.append(going)
+                live = stored(_lowered(links, live, going), "live")
+            band = _union(out)
+            if top == least + 1:
+                done.append(band.select("v", F.lit(least).cast("int").alias("c")))
+                continue
+            # edges of the band, each once: to a member of larger id, or to a vertex of a denser band
+            inside = band.select(F.col("v").alias("dst"), F.lit(False).alias("high")).unionByName(live.select(F.col("v").alias("dst"), F.lit(True).alias("high")))
+            rows = links.join(band.withColumnRenamed("v", "src"), "src", "left_semi").join(inside, "dst").where("high or src < dst")
+            rows = stored(rows.select(F.col("src").alias("u"), F.col("dst").alias("v"), "high", F.lit(least).alias("k")), "band")
+            if rows.limit(small + 1).count() <= small:
+                done.append(stored(rows.repartition(1).mapInArrow(_band, "v long, c int"), "done"))
+            else:
+                bands(start, max(1, width // 4), top)
+
+    bands(stored(degrees, "live"), width, None)
+    return _with_isolated(_union(done) if done else links.select(F.col("src").alias("v"), F.lit(0).alias("c")).limit(0), vertices)
 
 
 def hindex_of(values: DataFrame, key: str, value: str) -> DataFrame:
@@ -116,27 +158,30 @@ def hindex(edges: DataFrame, vertices: DataFrame | None = None, max_rounds: int
     """The h-index fixpoint: estimates fall from degrees (or any upper bound in `start`) to coreness.
 
     A round recomputes only vertices with a neighbour that changed, from neighbours' estimates capped at their own.
+    Neighbour lists are written once, in blocks bucketed by vertex, so a round shuffles the estimates and the lists of
+    touched vertices but never the graph.
     """
-    links = stored(graph.arcs(edges), "arcs")
-    deg = links.groupBy(F.col("src").alias("v")).agg(F.count(F.lit(1)).cast("int").alias("c"))
+    blocks, drop = bucketed(graph.adjacency(edges), "v")
+    deg = blocks.where("salt = 0").select("v", F.col("deg").cast("int").alias("c"))
     if start is not None:
         deg = deg.join(start.select("v", F.col("c").alias("bound")), "v", "left").select("v", F.least("c", F.coalesce("bound", "c")).cast("int").alias("c"))
-    now, touched, rounds = stored(deg.withColumn("changed", F.lit(True)), "est"), None, 0
+    now = stored(deg.withColumn("changed", F.lit(True)), "est")
+    touched, rounds = now.select("v", "c"), 0
     while max_rounds is None or rounds < max_rounds:
         rounds += 1
-        rows = links if touched is None else links.join(touched, "src", "left_semi")
         far = now.select(F.col("v").alias("dst"), F.col("c").alias("far"))
-        own = now.select(F.col("v").alias("src"), F.col("c").alias("own"))
-        values = rows.join(far, "dst").join(own, "src").select("src", F.least("far", "own").alias("x"))
-        h = hindex_of(values, "src", "x").select(F.col("src").alias("v"), "h")
+        rows = blocks.join(touched, "v").select("v", F.col("c").alias("own"), F.explode("nbrs").alias("dst"))
+        h = hindex_of(rows.join(far, "dst").select("v", F.least("far", "own").alias("x")), "v", "x")
         new = now.join(h, "v", "left").select("v", F.coalesce("h", "c").alias("c"), (F.coalesce("h", "c") < F.col("c")).alias("changed"))
         new = stored(new, "est")
         remove(now)
         now = new
-        if not now.where("changed").limit(1).count():
+        moved = now.where("changed").select("v")
+        if not moved.limit(1).count():
             break
-        moved = now.where("changed").select(F.col("v").alias("dst"))
-        touched = links.join(moved, "dst", "left_semi").select("src").distinct()
+        near = blocks.join(moved, "v").select(F.explode("nbrs").alias("v")).distinct()
+        touched = near.join(now.select("v", "c"), "v")
+    drop()
     return _with_isolated(now.select("v", "c"), vertices)
 
 

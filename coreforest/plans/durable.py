@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -36,3 +37,19 @@ def remove(df: DataFrame) -> None:
     for name in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
         path = jvm.org.apache.hadoop.fs.Path(name)
         path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def bucketed(df: DataFrame, key: str, buckets: int | None = None) -> tuple[DataFrame, Callable[[], None]]:
+    """`df` written once to the shared folder, bucketed and sorted by `key`, so joins on it do not shuffle it; and its removal."""
+    spark = df.sparkSession
+    path = folder(spark, "bucketed")
+    name = "t_" + path.rsplit("-", 1)[1]
+    n = buckets or int(spark.conf.get("spark.sql.shuffle.partitions"))
+    df.repartition(n, key).write.bucketBy(n, key).sortBy(key).option("path", path).saveAsTable(name)
+    table = spark.table(name)
+
+    def drop() -> None:
+        spark.sql(f"DROP TABLE IF EXISTS {name}")
+        remove(spark.read.parquet(path))
+
+    return table, drop
