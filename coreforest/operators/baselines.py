@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import heapq
+from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
@@ -10,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from coreforest.operators import components, graph, onetask, partitioners
+from coreforest.operators import forest, graph, onetask, partitioners, unionfind
 from coreforest.operators.forest import Forest, _nodes
 from coreforest.plans.durable import stored
 
@@ -111,8 +112,19 @@ def priority_search_forest(edges: DataFrame, cores: DataFrame) -> Forest:
 
 
 def union_floor(edges: DataFrame, vertices: DataFrame | None = None) -> DataFrame:
-    """Components of all edges: the least that any union-based builder has to do."""
-    return components.label(edges, vertices)
+    """Components of all edges, by the builder's own reduction without levels and pivots: the least that it has to do."""
+
+    def last(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parts = [b for b in batches if b.num_rows]
+        if parts:
+            u, v = (np.concatenate([p.column(c).to_numpy() for p in parts]) for c in ("u", "v"))
+            ids, comp = unionfind.components(u, v)
+            yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(comp)], names=["v", "comp"])
+
+    found = forest.reduced(edges.select("u", "v", F.lit(0).alias("w"))).mapInArrow(last, "v long, comp long")
+    if vertices is None:
+        return found
+    return vertices.select("v").join(found, "v", "left").select("v", F.coalesce("comp", "v").alias("comp"))
 
 
 def local_core(edges: DataFrame, cores: DataFrame, v: int) -> DataFrame:

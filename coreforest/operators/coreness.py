@@ -52,9 +52,8 @@ def peel_arrays(u: np.ndarray, v: np.ndarray, fixed: np.ndarray | None = None, k
             ends = np.cumsum(n)
             near = dst[np.repeat(off[front] - (ends - n), n) + np.arange(ends[-1])]
             near = near[~gone[near]]
-            touched, lost = np.unique(near, return_counts=True)
-            deg[touched] -= lost
-            front = touched[deg[touched] <= k]
+            np.subtract.at(deg, near, 1)
+            front = np.unique(near[deg[near] <= k])
     return ids[mine], core[mine]
 
 

@@ -64,13 +64,19 @@ def _last(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield pa.RecordBatch.from_arrays([pa.array(v), pa.array(c.astype(np.int32)), pa.array(v[own]), pa.array(up, mask=parent < 0)], names=["v", "c", "pivot", "parent"])
 
 
-def build_by_reduction(edges: DataFrame, cores: DataFrame, fan_in: int = 8) -> Forest:
-    """For vertex counts whose union-find fits a task.  Each task keeps at most n - 1 of its edges; `fan_in` tasks merge into one until one is left."""
-    rows = weighted(edges, cores).mapInArrow(_local_forest, "u long, v long, w int")
+def reduced(rows: DataFrame, fan_in: int = 8) -> DataFrame:
+    """A maximum spanning forest of rows (u, v, w), in one partition: tasks keep their own, `fan_in` of them merge into one."""
+    rows = rows.mapInArrow(_local_forest, "u long, v long, w int")
     parts = max(1, rows.rdd.getNumPartitions())
     while parts > 1:
         parts = -(-parts // fan_in)
         rows = rows.repartition(parts).mapInArrow(_local_forest, "u long, v long, w int")
+    return rows
+
+
+def build_by_reduction(edges: DataFrame, cores: DataFrame, fan_in: int = 8) -> Forest:
+    """For vertex counts whose union-find fits a task.  Each task keeps at most n - 1 of its edges; `fan_in` tasks merge into one until one is left."""
+    rows = reduced(weighted(edges, cores), fan_in)
     every = rows.select(F.lit(0).alias("kind"), F.col("u").alias("x"), F.col("v").alias("y"))
     every = every.unionByName(cores.select(F.lit(1).alias("kind"), F.col("v").alias("x"), F.col("c").cast("long").alias("y")))
     solved = stored(every.repartition(1).mapInArrow(_last, "v long, c int, pivot long, parent long"), "forest")
@@ -108,6 +114,8 @@ def build_by_shells(edges: DataFrame, cores: DataFrame) -> Forest:
     State: root (r, p) gives each processed vertex's component as its pivot; only pivots that a shell touches move.
     """
     ranks, rows = _ranked(edges, cores)
+    # a folder for each shell, so that a level reads its own vertices and edges only
+    named, ranks, rows = ranks, stored(ranks.select("r", "c"), "shells", "c"), stored(rows, "shells", "w")
     levels = [x[0] for x in ranks.select("c").distinct().orderBy(F.desc("c")).collect()]  # non-empty shells, at most k_max + 1
     moves: DataFrame | None = None  # (p, q): the component with pivot p became part of the one with pivot q
     own, parents = [], []
@@ -133,8 +141,8 @@ def build_by_shells(edges: DataFrame, cores: DataFrame) -> Forest:
         moves = new
     if not levels:
         empty = ranks.select("r", F.col("r").alias("p")).limit(0)
-        return _named(ranks, empty, empty.select("p", F.col("p").alias("q")))
-    return _named(ranks, _all(own), _all(parents))
+        return _named(named, empty, empty.select("p", F.col("p").alias("q")))
+    return _named(named, _all(own), _all(parents))
 
 
 def _all(parts: list[DataFrame]) -> DataFrame:

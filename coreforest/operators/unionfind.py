@@ -47,28 +47,52 @@ class PivotUnionFind:
 
 
 def spanning_forest(a: np.ndarray, b: np.ndarray, w: np.ndarray) -> np.ndarray:
-    """Positions of the edges of a maximum spanning forest, heaviest first."""
-    if not len(a):
-        return np.zeros(0, np.int64)
+    """Positions of the edges of a maximum spanning forest, heaviest first.
+
+    Whole-array rounds: every component takes its heaviest edge out (ties by place), components that share one unite, and
+    edges inside a component leave; the number of components at least halves in each round.
+    """
     order = np.argsort(-w, kind="stable")
     ids, flat = np.unique(np.concatenate([a, b]), return_inverse=True)
-    x, y = flat[: len(a)][order].tolist(), flat[len(a) :][order].tolist()
-    up = list(range(len(ids)))
-    kept, left = [], len(ids) - 1
-    for i, (p, q) in enumerate(zip(x, y, strict=True)):
-        while up[p] != p:
-            up[p] = up[up[p]]
-            p = up[p]
-        while up[q] != q:
-            up[q] = up[up[q]]
-            q = up[q]
-        if p != q:
-            up[max(p, q)] = min(p, q)
-            kept.append(i)
-            left -= 1
-            if not left:
-                break
-    return order[np.array(kept, dtype=np.int64)]
+    x, y = flat[: len(a)][order], flat[len(a) :][order]
+    place, kept = np.flatnonzero(x != y), np.zeros(len(order), dtype=bool)
+    x, y = x[place], y[place]
+    while len(x):
+        # edges are in order, so the last write of a component, from the end, is its heaviest
+        lead, other, every = np.full(len(ids), len(x)), np.full(len(ids), len(x)), np.arange(len(x))
+        lead[x[::-1]] = every[::-1]
+        other[y[::-1]] = every[::-1]
+        lead = np.minimum(lead, other)
+        mine = np.flatnonzero(lead < len(x))
+        edge = lead[mine]
+        kept[place[edge]] = True
+        up = np.arange(len(ids))
+        up[mine] = x[edge] + y[edge] - mine
+        two = mine[(up[up[mine]] == mine) & (mine < up[mine])]  # both ends took the same edge: the smaller is the root
+        up[two] = two
+        while (up != up[up]).any():
+            up = up[up]
+        x, y = up[x], up[y]
+        out = x != y
+        x, y, place = x[out], y[out], place[out]
+    return order[kept]
+
+
+def components(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(ids, the smallest id of each one's component), by the same rounds."""
+    ids, flat = np.unique(np.concatenate([a, b]), return_inverse=True)
+    x, y = flat[: len(a)], flat[len(a) :]
+    label = np.arange(len(ids))
+    while True:
+        low = np.minimum(label[x], label[y])
+        new = label.copy()
+        np.minimum.at(new, label[x], low)
+        np.minimum.at(new, label[y], low)
+        while (new != new[new]).any():
+            new = new[new]
+        if (new == label).all():
+            return ids, ids[label]
+        label = new[label]
 
 
 def core_forest(ids: np.ndarray, c: np.ndarray, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray, PivotUnionFind]:

@@ -23,10 +23,13 @@ def folder(spark: SparkSession, name: str) -> str:
     return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
 
 
-def stored(df: DataFrame, name: str = "step") -> DataFrame:
-    """`df` written once to the shared folder and read back: cuts lineage, and a lost executor costs no recomputation."""
+def stored(df: DataFrame, name: str = "step", by: str | None = None) -> DataFrame:
+    """`df` written once to the shared folder and read back: cuts lineage, and a lost executor costs no recomputation.
+
+    `by` names a column with a folder for each of its values, so that a filter on it reads only those.
+    """
     path = folder(df.sparkSession, name)
-    df.write.parquet(path)
+    (df.repartition(by).write.partitionBy(by) if by else df.write).parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 

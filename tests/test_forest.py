@@ -1,11 +1,12 @@
 import random
 from itertools import combinations
 
+import numpy as np
 import pytest
 from conftest import WORKED, rows
 from pyspark.sql import functions as F
 
-from coreforest.operators import baselines, coreness, cores, forest, forest_index, graph, primary, rank, rollup, search
+from coreforest.operators import baselines, components, coreness, cores, forest, forest_index, graph, primary, rank, rollup, search, unionfind
 
 EXPECTED = [(0, 4, 6, 6, 24, 6, 8, 36), (6, 3, 13, 9, 40, 2, 11, 72), (9, 3, 13, 4, 12, 2, 4, 12), (13, 2, None, 15, 60, 0, 15, 98)]
 
@@ -167,3 +168,32 @@ def test_closed_forms(edges_of, spark):
     assert search.score_all(empty, membership, nodes, ["average_degree", "internal_density", "clustering"]).where(F.col("internal_density").isNotNull()).count() == 0
     assert forest.build(empty, coreness.coreness(empty))[0].count() == 0
     assert graph.degrees(empty, lone).agg(F.sum("deg")).first()[0] == 0
+
+
+def test_spanning_forest_is_the_heaviest():
+    r = np.random.default_rng(2)
+    for _ in range(60):
+        n, m = int(r.integers(2, 40)), int(r.integers(1, 150))
+        a, b, w = r.integers(0, n, m), r.integers(0, n, m), r.integers(0, 6, m)
+        up, want = list(range(n)), []
+
+        def top(k, up=up):
+            while up[k] != k:
+                k = up[k]
+            return k
+
+        for i in np.argsort(-w, kind="stable").tolist():
+            x, y = top(a[i]), top(b[i])
+            if x != y:
+                up[max(x, y)] = min(x, y)
+                want.append(i)
+        assert unionfind.spanning_forest(a, b, w).tolist() == want
+        ids, comp = unionfind.components(a, b)
+        assert comp.tolist() == [min(v for v in ids.tolist() if top(v) == top(i)) for i in ids.tolist()]
+
+
+def test_bands_down_to_single_levels(worked, spark):
+    want = rows(coreness.kernel(worked))
+    for width, small in ((16, 0), (4, 0), (2, 10**6), (1, 10**6)):
+        assert rows(coreness.peel_bucketed(worked, width=width, small=small)) == want
+    assert rows(baselines.union_floor(worked)) == rows(components.label(worked))
