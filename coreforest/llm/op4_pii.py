@@ -34,6 +34,7 @@ STREET_CUES = ("street", "avenue", "road", "boulevard", "lane", "drive")
 LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 DOMAIN = re.compile(r"[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
 IP = re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
+RUN = re.compile(r"[0-9]+")
 CARD = re.compile(r"[0-9]([\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 LOGIN = re.compile(r"[A-Za-z0-9._~%!$&'*+,;=-]+:[^\s/@]+@[A-Za-z0-9.-]+")
@@ -87,8 +88,8 @@ def find(text: str, anchors) -> list[tuple[str, int, int]]:
         if cue == "digit":
             if at >= after["ip"] and (m := IP.match(text, at)):
                 take("ip", at, m.end(), all(len(p.lstrip("0")) < 4 and int(p) <= 255 for p in m.group().split(".")))
-            elif at >= after["ip"]:
-                after["ip"] = at + 1
+            elif at >= after["ip"]:  # no later digit of the run can begin an address either
+                after["ip"] = RUN.match(text, at).end()
             if at >= after["card"]:
                 if m := CARD.match(text, at):
                     digits = m.group().replace(" ", "").replace("-", "")
@@ -116,7 +117,8 @@ def find(text: str, anchors) -> list[tuple[str, int, int]]:
             if (m := ACCOUNT.match(text, last + 1)) and m.start(1) >= after["account"]:
                 take("account", *m.span(1))
         elif cue == "secret":
-            if (m := SECRET.match(text, last + 1)) and m.start(1) >= after["secret"]:
+            # at most five characters lie between a cue and its value, so a cue inside the last value is not looked at again
+            if last + 6 >= after["secret"] and (m := SECRET.match(text, last + 1)) and m.start(1) >= after["secret"]:
                 take("secret", *m.span(1))
         elif cue == "street":
             left = max(after["address"], at - 80)

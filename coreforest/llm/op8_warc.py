@@ -5,7 +5,10 @@ Headers (page_id, digest, length), not payloads, are grouped by payload digest;
 to it.  Records get fresh headers and are written by Spark's own committed writer (a lost task is simply run again), then
 the archives are read back and every response's digest is checked.
 
-Layout: an archive part is a gzip stream of WARC/1.0 records.  A response block is an HTTP status line with headers and
+Layout: an archive part is a gzip stream of WARC/1.0 records, as Spark's writer makes it; a part holds at most a shuffle or
+scan partition of pages, which Spark bounds by bytes, and RECORDS_PER_FILE records.  It is read as a stream, one record's
+header and a piece of its block at a time.  White space and controls in a URL, which would end its header, become %20.
+A response block is an HTTP status line with headers and
 the payload; a revisit block has the HTTP headers alone.  `X-Page-Id` and `X-Payload-Length` are extension fields.
 
 Nulls: a null html is an empty payload, a null url leaves WARC-Target-URI out, a null page_id leaves X-Page-Id out and
@@ -17,7 +20,10 @@ from __future__ import annotations
 
 import gzip
 import hashlib
+import io
 from collections.abc import Iterator
+from itertools import islice
+from typing import BinaryIO
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -39,20 +45,23 @@ def _record_id(page_id, digest):
 
 
 def resolved(pages: DataFrame, min_bytes: int = MIN_BYTES) -> DataFrame:
-    """pages plus payload_bytes, payload_digest and refers_to (null for responses)."""
+    """pages plus payload_bytes, payload_digest, refers_to and refers_url (null for responses)."""
     html = F.coalesce("html", F.lit(""))
     rows = pages.select("page_id", "url", html.alias("html"))
     rows = rows.withColumn("payload_bytes", F.octet_length("html").cast("long")).withColumn("payload_digest", F.sha1(F.encode("html", "UTF-8")))
-    heads = rows.select("page_id", "payload_digest").where((F.col("payload_bytes") >= min_bytes) & F.col("page_id").isNotNull())
-    winners = heads.groupBy("payload_digest").agg(F.max("page_id").alias("refers_to"), F.min("page_id").alias("least")).where("least < refers_to").drop("least")
-    revisits = heads.join(winners, "payload_digest").where("page_id < refers_to").distinct()
+    heads = rows.select("page_id", "payload_digest", "url").where((F.col("payload_bytes") >= min_bytes) & F.col("page_id").isNotNull())
+    last = F.max(F.struct("page_id", "url")).alias("last")
+    groups = shared.stored(heads.groupBy("payload_digest").agg(last, F.min("page_id").alias("least"), F.count(F.lit(1)).alias("size")), "digests")
+    total = groups.agg(F.sum("size")).first()[0] or 0
+    winners = groups.where("least < last.page_id").select("payload_digest", F.col("last.page_id").alias("refers_to"), F.col("last.url").alias("refers_url"), "size")
+    revisits = shared.hot_join(heads.drop("url"), winners, ["payload_digest"], "size", total).where("page_id < refers_to").distinct()
     return rows.join(revisits, ["page_id", "payload_digest"], "left")
 
 
 def records(pages: DataFrame, date: str) -> DataFrame:
     """One text per record of `resolved` pages, without the closing blank lines."""
     head = lambda name, value: F.concat(F.lit(f"{name}: "), value, F.lit("\r\n"))
-    url = F.regexp_replace(F.trim("url"), r"[\x00-\x20\x7f]", "%20")
+    uri = lambda c: F.regexp_replace(F.trim(c), r"[\x00-\x20\x7f]", "%20")
     revisit = F.col("refers_to").isNotNull()
     block = F.when(revisit, F.lit(HTTP)).otherwise(F.concat(F.lit(HTTP), F.col("html")))
     uuid = lambda page_id: F.concat(F.lit("<urn:uuid:"), _record_id(page_id, F.col("payload_digest")), F.lit(">"))
@@ -63,10 +72,10 @@ def records(pages: DataFrame, date: str) -> DataFrame:
         head("WARC-Record-ID", uuid(F.col("page_id"))),
         F.coalesce(head("X-Page-Id", F.col("page_id").cast("string")), F.lit("")),
         head("WARC-Date", F.lit(date)),
-        F.coalesce(head("WARC-Target-URI", url), F.lit("")),
+        F.coalesce(head("WARC-Target-URI", uri("url")), F.lit("")),
         head("WARC-Payload-Digest", F.concat(F.lit("sha1:"), F.col("payload_digest"))),
         head("X-Payload-Length", F.col("payload_bytes").cast("string")),
-        F.when(revisit, F.concat(head("WARC-Profile", F.lit(PROFILE)), head("WARC-Refers-To", uuid(F.col("refers_to"))), head("X-Refers-To-Page-Id", F.col("refers_to").cast("string")))).otherwise(""),
+        F.when(revisit, F.concat(head("WARC-Profile", F.lit(PROFILE)), head("WARC-Refers-To", uuid(F.col("refers_to"))), F.coalesce(head("WARC-Refers-To-Target-URI", uri("refers_url")), F.lit("")), head("WARC-Refers-To-Date", F.lit(date)), head("X-Refers-To-Page-Id", F.col("refers_to").cast("string")))).otherwise(""),
         head("Content-Type", F.lit("application/http;msgtype=response")),
         head("Content-Length", length.cast("string")),
         F.lit("\r\n"),
@@ -81,37 +90,43 @@ def write(pages: DataFrame, path: str, date: str = "2024-01-01T00:00:00Z", min_b
     out.option("maxRecordsPerFile", RECORDS_PER_FILE).mode("overwrite").text(path)
 
 
-def parse(data: bytes) -> Iterator[tuple]:
+def parse(stream: BinaryIO, piece: int = 1 << 20) -> Iterator[tuple]:
     """(page_id, url, record_type, payload_bytes, payload_digest, refers_to, record_id) of each record of an archive."""
-    at = 0
-    while at < len(data):
-        end = data.index(b"\r\n\r\n", at)
-        lines = data[at:end].decode("utf-8").split("\r\n")
-        if lines[0] != "WARC/1.0":
-            raise ValueError(f"no record at byte {at}")
-        fields = dict(x.split(": ", 1) for x in lines[1:])
-        n = int(fields["Content-Length"])
-        block = memoryview(data)[end + 4 : end + 4 + n]
-        at = end + 4 + n + 4
+    while first := stream.readline():
+        if first != b"WARC/1.0\r\n":
+            raise ValueError(f"no record: {first[:40]!r}")
+        fields = {}
+        while (line := stream.readline()) != b"\r\n":
+            name, found, value = line.decode("utf-8").removesuffix("\r\n").partition(": ")
+            if not found:
+                raise ValueError(f"no header: {line[:40]!r}")
+            fields[name] = value
+        left, skip, sha = int(fields["Content-Length"]), len(HTTP), hashlib.sha1()
+        while left:
+            part = stream.read(min(piece, left))
+            if not part:
+                raise ValueError(f"{fields['WARC-Record-ID']} ends early")
+            left -= len(part)
+            sha.update(part[skip:])
+            skip = max(0, skip - len(part))
+        stream.read(4)
         digest = fields["WARC-Payload-Digest"].removeprefix("sha1:")
-        if fields["WARC-Type"] == "response":
-            payload = block[len(HTTP) :]
-            if hashlib.sha1(payload).hexdigest() != digest:
-                raise ValueError(f"payload of {fields['WARC-Record-ID']} does not match its digest")
+        if fields["WARC-Type"] == "response" and sha.hexdigest() != digest:
+            raise ValueError(f"payload of {fields['WARC-Record-ID']} does not match its digest")
         page = fields.get("X-Page-Id")
-        refers = fields.get("X-Refers-To-Page-Id")
-        yield (page and int(page), fields.get("WARC-Target-URI"), fields["WARC-Type"], int(fields["X-Payload-Length"]), digest, refers, fields["WARC-Record-ID"])
+        yield (page and int(page), fields.get("WARC-Target-URI"), fields["WARC-Type"], int(fields["X-Payload-Length"]), digest, fields.get("X-Refers-To-Page-Id"), fields["WARC-Record-ID"])
 
 
 def read(spark: SparkSession, path: str) -> DataFrame:
-    """A row per record of the archives under `path`; one archive part is in memory at a time."""
+    """A row per record of the archives under `path`; a part's compressed bytes and a record are in memory at a time."""
 
     def parsed(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         columns = ["page_id", "url", "record_type", "payload_bytes", "payload_digest", "refers_to_id", "record_id"]
         for batch in batches:
             for content in batch["content"]:
-                rows = pd.DataFrame(list(parse(gzip.decompress(content))), columns=columns)
-                yield rows.astype({"page_id": "Int64"})
+                found = parse(io.BufferedReader(gzip.GzipFile(fileobj=io.BytesIO(content))))
+                while rows := list(islice(found, 10_000)):
+                    yield pd.DataFrame(rows, columns=columns).astype({"page_id": "Int64"})
 
     return spark.read.format("binaryFile").load(path).where("length > 0").select("content").mapInPandas(parsed, READ)
 

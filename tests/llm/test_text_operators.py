@@ -2,6 +2,7 @@ import hashlib
 import html as entities
 import random
 import re
+import time
 import zlib
 from itertools import combinations, product
 
@@ -266,6 +267,14 @@ def test_pii_base_spans():
         assert [s for s in op4_pii.find(t, anchors) if s[0] in op4_pii.BASE] == base_spans(t), t
 
 
+def test_pii_is_linear():
+    anchors = op4_pii.automaton()
+    for piece in ("1", "token=", "1.", "a@", "+1 ", "x://a:"):
+        began = time.process_time()
+        op4_pii.find(piece * (200_000 // len(piece)), anchors)
+        assert time.process_time() - began < 5, piece
+
+
 def test_pii_added_and_redaction(spark, documents, odd):
     anchors = op4_pii.automaton()
     text = 'mail a.b@c.org, IBAN DE89 3704 0044 0532 0130 00, account no: 12345678, https://me:pw@host.org/x, 12 Baker Street, token = "24be64439e3e49cf46b2d7c9"'
