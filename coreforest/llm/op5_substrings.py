@@ -1,19 +1,27 @@
-"""Removal of long repeated word spans by sampled word k-mers, the edges of a de Bruijn graph that is not compacted.
-
-Every window of `WINDOW` words holds a smallest-hash k-mer, its *edge*; windows are compared only with windows of the same
-edge.  The stages, all Spark joins or grouped tasks over packed arrays:
-
-1. edges: each text emits its sampled k-mers (about one word in eight), packed by bucket of the edge hash;
-2. repeated edges: a bucket keeps those seen in two different texts or twice in one, and whole-text copies are recognised;
-   a join hands each document its repeated edges;
-3. paths: consecutive windows over one repeated edge form a nonbranching run inside its document; runs are packed by edge
-   bucket with 64 + 64 hash bits a window, and the earliest source coordinate (doc_id, start) of each window is found;
-4. verification: a window whose own coordinate is not the earliest is repeated; runs go back to their document by a join
-   and words under any repeated window are removed.
-
-Hot spans: a slice of documents resolves what repeats inside itself and sends one row per distinct edge or window, so a
-passage shared by a third of all rows reaches its bucket once per slice, not once per document.  Copies of a whole text are
-resolved by its digest.  Nothing is dropped or sampled: an edge that occurs once cannot lie in a repeated window.
+"""Removal of long repeated word spans by de Bruijn compaction.
+
+Every window of `WINDOW` words holds a smallest-hash k-mer; the k-mers that are smallest in some window (about one word in
+eight) are a text's *sampled* k-mers, and a text is the walk through them in order.  The graph's nodes are sampled k-mers
+that repeat, its edges pairs that follow each other in a text, told apart by all words from the first to the end of the
+second.  The stages, all Spark joins or grouped tasks over packed arrays:
+
+1. repeated k-mers: each text emits its sampled k-mers, packed by bucket; a bucket keeps those seen in two different texts
+   or twice in one, and whole-text copies are recognised.  A k-mer that occurs once cannot lie in a repeated window.
+2. degrees: every occurrence of a node names its edge in and its edge out, or none where the neighbour does not repeat; a
+   node is *plain* where all occurrences have the same edge in and the same edge out.
+3. compaction: a join marks the plain nodes of each text, and a run of plain nodes with the edges at both ends is a
+   nonbranching path.  Whoever meets one of its nodes walks the whole path, so all occurrences of a window whose smallest
+   k-mer is on the path, and that lies within it, are occurrences of the path: paths are compared by their first node, and
+   the earliest source coordinate (doc_id, start) keeps its words.
+4. ends: windows that reach beyond a path, or touch a branching node, are compared one by one by two hashes of 64 bits from
+   independent word hashes, packed by bucket of their k-mer.
+5. A window whose own coordinate is not the earliest is repeated; runs of such windows go back to their document by a join
+   and words under any of them are removed.
+
+Hot spans: degrees are added up inside tasks before the shuffle; a slice of documents resolves what repeats inside itself
+and sends one row per distinct k-mer, path or window, so a passage shared by a third of all rows reaches its bucket once per
+slice, not once per document; the join of stage 3 is a sort-merge join that adaptive execution splits by size.  Copies of a
+whole text are resolved by its digest.  Nothing is dropped or sampled: each window is decided by a path or by itself.
 
 Nulls: a null text has no words, a null doc_id orders before all others.  Rows that share a doc_id are one document (same
 coordinates) and get the same spans.  An empty table gives an empty result; other columns play no part.
@@ -32,19 +40,21 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from coreforest.llm import vec
+from coreforest.llm.shared import stored
 
 WINDOW = 20
 EDGE = 6
-NONE = -(2**63)
+#: Keys of a null doc_id, and of "known to repeat" in a row of a k-mer.
+NONE, MANY = -(2**63), -(2**63) + 1
 PACKED = "bucket int, kind int, a binary, b binary, c binary, d binary"
 U = np.uint64
 
 def _slice(part: pa.RecordBatch):
-    """doc keys, and of the slice's texts: word hashes, word offsets, raw bytes and byte offsets."""
+    """doc keys, and of the slice's texts: word hashes, word offsets, and other word hashes, independent of the first."""
     raw, off = vec.text_bytes(part.column("text"))
     starts, lengths, first = vec.spans(raw, off, ~vec.SPACE)
     doc = part.column("key").to_numpy(zero_copy_only=False).astype(np.int64)
-    return doc, vec.span_hashes(raw, starts, lengths, 11), first
+    return doc, vec.span_hashes(raw, starts, lengths, 11), first, lambda: vec.span_hashes(raw, starts, lengths, 0x5DEECE66D)
 
 def _edges(h: np.ndarray, first: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Window starts that lie in one text, their texts, the positions of their edges, and all k-mer hashes."""
@@ -92,7 +102,7 @@ def _emit_edges(buckets: int, window: int):
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in vec.slices(batch, "text"):
-                doc, h, first = _slice(part)
+                doc, h, first, _ = _slice(part)
                 start, text, edge_at, kmers = _edges(h, first, window)
                 if not len(start):
                     continue
@@ -123,7 +133,7 @@ def _emit_edges(buckets: int, window: int):
                 new[1:] = edge[1:] != edge[:-1]
                 group = np.cumsum(new) - 1
                 many = np.bincount(group)[group] > 1  # twice in this slice: known to repeat
-                _pack(out, EDGE_ROWS, (edge[new] % U(buckets)).astype(np.int32), edge[new], np.where(many, NONE, doc[owner])[new], t1[owner][new])
+                _pack(out, EDGE_ROWS, (edge[new] % U(buckets)).astype(np.int32), edge[new], np.where(many, MANY, doc[owner])[new], t1[owner][new])
                 _pack(out, HIT_ROWS, (edge[many] % U(buckets)).astype(np.int32), edge[many], doc[owner][many])
                 yield _batch(out)
 
@@ -144,11 +154,11 @@ def _repeated_edges(table: pa.Table) -> pa.Table:
     group = np.cumsum(new) - 1
     n = int(group[-1]) + 1 if len(group) else 0
     known = np.zeros(n, dtype=bool)
-    np.logical_or.at(known, group, doc == NONE)
+    np.logical_or.at(known, group, doc == MANY)
     differs = np.zeros(len(edge), dtype=bool)
     differs[1:] = ~new[1:] & (text[1:] != text[:-1])
     np.logical_or.at(known, group, differs)
-    hit = known[group] & (doc != NONE) if n else np.zeros(0, dtype=bool)
+    hit = known[group] & (doc != MANY) if n else np.zeros(0, dtype=bool)
     more_edge, more_doc = _columns(table, HIT_ROWS, [np.uint64, np.int64])
     t1, t2, owner = _columns(table, TEXT_ROWS, [np.uint64, np.uint64, np.int64])
     order, new = _group_first(t1, t2, owner)
@@ -162,10 +172,77 @@ def _repeated_edges(table: pa.Table) -> pa.Table:
     flag[len(keys) - len(copies) :] = True
     return pa.table({"key": keys, "copy": flag, "edge": edges})
 
-QUERY_ROWS, SPAN_ROWS, WHOLE_ROWS = range(3)
+NODES = "key long, th long, pos int, node long, into long, out long"
+
+
+def _between(g: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """Hashes of the words from each start to its end; never 0."""
+    out = (end - start).astype(np.uint64) * U(0x9E3779B97F4A7C15)
+    for k in range(int((end - start).max()) if len(start) else 0):
+        live = start + k < end
+        out = np.where(live, vec.mix(out ^ g[np.minimum(start + k, len(g) - 1)]) + U(k), out)
+    return out | U(1)
+
+
+def _sampled(edge_at: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The positions of sampled k-mers, in order, and their texts."""
+    at = np.unique(edge_at)
+    return at, np.searchsorted(first, at, side="right") - 1
+
+
+def _emit_nodes(window: int):
+    """The occurrences of repeated k-mers, with the edges in and out (0 for none)."""
+
+    def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in vec.slices(batch, "text"):
+                doc, h, first, other = _slice(part)
+                start, _, edge_at, kmers = _edges(h, first, window)
+                if not len(start):
+                    continue
+                at, text = _sampled(edge_at, first)
+                lists = part.column("edges")
+                known = lists.flatten().to_numpy().view(np.uint64)
+                owner = np.repeat(np.arange(len(lists)), np.diff(lists.offsets.to_numpy())).astype(np.uint64)
+                here = np.isin(vec.mix(kmers[at] + text.astype(np.uint64) * U(0x9E3779B97F4A7C15)), vec.mix(known + owner * U(0x9E3779B97F4A7C15)))
+                joined = np.flatnonzero(here[1:] & here[:-1] & (text[1:] == text[:-1]))  # edges from a place to the next
+                label = _between(other(), at[joined], at[joined + 1] + EDGE)
+                into, out = np.zeros(len(at), np.uint64), np.zeros(len(at), np.uint64)
+                into[joined + 1], out[joined] = label, label
+                at, text, into, out = at[here], text[here], into[here], out[here]
+                th = part.column("th").to_numpy()
+                yield pa.RecordBatch.from_arrays([pa.array(doc[text]), pa.array(th[text]), pa.array((at - first[text]).astype(np.int32)), pa.array(kmers[at].view(np.int64)), pa.array(into.view(np.int64)), pa.array(out.view(np.int64))], names=["key", "th", "pos", "node", "into", "out"])
+
+    return emit
+
+
+QUERY_ROWS, SPAN_ROWS, WHOLE_ROWS, PATH_ROWS, RUN_ROWS = range(5)
 #: A run of so many windows covers any text.
 ALL = 2**30
 
+
+def _paths(at: np.ndarray, text: np.ndarray, plain: np.ndarray, start: np.ndarray, edge_at: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Nonbranching paths: the place of the first plain node, the first window inside, how many; and which windows are inside one.
+
+    at, text and plain are the sampled k-mers' positions, texts and flags; a plain one has a repeated neighbour on both sides.
+    """
+    begin = plain.copy()
+    begin[1:] &= ~plain[:-1] | (text[1:] != text[:-1])
+    heads = np.flatnonzero(begin)
+    run = np.cumsum(begin) - 1
+    last = np.zeros(len(heads), np.int64)
+    np.maximum.at(last, run[plain], np.flatnonzero(plain))
+    where = np.searchsorted(at, edge_at)
+    mine = np.where(plain[where], run[where], -1)
+    low, high = at[heads - 1], at[np.minimum(last + 1, len(at) - 1)] + EDGE
+    inside = (mine >= 0) & (start >= low[mine]) & (start + window <= high[mine]) if len(heads) else np.zeros(len(start), dtype=bool)
+    n = np.bincount(mine[inside], minlength=len(heads))
+    first = np.full(len(heads), np.iinfo(np.int64).max)
+    np.minimum.at(first, mine[inside], start[inside])
+    some = n > 0
+    return heads[some], first[some], n[some], inside
+
+
 def _emit_windows(buckets: int, window: int):
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -174,36 +251,51 @@ def _emit_windows(buckets: int, window: int):
             keys = batch.column("key").filter(copy).to_numpy().astype(np.int64)
             _pack(out, WHOLE_ROWS, (keys % buckets).astype(np.int32), keys)
             yield _batch(out)
-            batch = batch.filter(pc.and_(batch.column("edges").is_valid(), pc.invert(copy)))
+            batch = batch.filter(pc.and_(batch.column("marks").is_valid(), pc.invert(copy)))
             for part in vec.slices(batch, "text"):
-                doc, h, first = _slice(part)
+                doc, h, first, other = _slice(part)
                 start, text, edge_at, kmers = _edges(h, first, window)
                 if not len(start):
                     continue
-                lists = part.column("edges")
-                pairs = np.stack([kmers[edge_at], text.astype(np.uint64)])
-                known = np.stack([lists.flatten().to_numpy().view(np.uint64), np.repeat(np.arange(len(lists)), np.diff(lists.offsets.to_numpy())).astype(np.uint64)])
-                use = np.isin(vec.mix(pairs[0] + pairs[1] * U(0x9E3779B97F4A7C15)), vec.mix(known[0] + known[1] * U(0x9E3779B97F4A7C15)))
-                if not use.any():
-                    continue
-                h1, h2 = (vec.windows(h, window, base)[start[use]] for base in (0x2545F4914F6CDD1D, 0x27BB2EE687B0B0FD))
-                edge, owner, at = kmers[edge_at][use], doc[text[use]], (start - first[text])[use]
-                order = np.lexsort((at, owner, h2, h1))
-                new = np.ones(len(order), dtype=bool)
-                a, b = h1[order], h2[order]
-                new[1:] = (a[1:] != a[:-1]) | (b[1:] != b[:-1])
-                lead_doc, lead_at = (x[order][new][np.cumsum(new) - 1] for x in (owner, at))
-                out: list = []
-                here = order[~new & ((owner[order] != lead_doc) | (at[order] != lead_at))]
-                _pack(out, SPAN_ROWS, (edge[here] % U(buckets)).astype(np.int32), owner[here], at[here].astype(np.int32))
-                ask = np.sort(order[new])
-                _pack(out, QUERY_ROWS, (edge[ask] % U(buckets)).astype(np.int32), h1[ask], h2[ask], owner[ask], at[ask].astype(np.int32))
+                lists = part.column("marks")
+                marks = lists.flatten()
+                owner = np.repeat(np.arange(len(lists)), np.diff(lists.offsets.to_numpy()))
+                ours = marks.field("th").to_numpy() == part.column("th").to_numpy()[owner]
+                place = first[owner[ours]] + marks.field("pos").to_numpy()[ours]
+                state = np.zeros(len(h), np.int8)
+                state[place] = 1 + marks.field("plain").to_numpy(zero_copy_only=False)[ours]
+                at, where = _sampled(edge_at, first)
+                heads, begin, count, inside = _paths(at, where, state[at] == 2, start, edge_at, window)
+                out = []
+                if len(heads):
+                    head, owner, begin = kmers[at[heads]], doc[where[heads]], begin - first[where[heads]]
+                    order = np.lexsort((begin, owner, head))
+                    new = np.ones(len(order), dtype=bool)
+                    new[1:] = head[order][1:] != head[order][:-1]
+                    ask, here = order[new], order[~new]
+                    _pack(out, PATH_ROWS, (head[ask] % U(buckets)).astype(np.int32), head[ask], owner[ask], begin[ask].astype(np.int32), count[ask].astype(np.int32))
+                    _pack(out, RUN_ROWS, (head[here] % U(buckets)).astype(np.int32), owner[here], begin[here].astype(np.int32), count[here].astype(np.int32))
+                use = (state[edge_at] > 0) & ~inside
+                if use.any():
+                    h1, h2 = (vec.windows(x, window, base)[start[use]] for x, base in ((h, 0x2545F4914F6CDD1D), (other(), 0x27BB2EE687B0B0FD)))
+                    edge, owner, begin = kmers[edge_at][use], doc[text[use]], (start - first[text])[use]
+                    order = np.lexsort((begin, owner, h2, h1))
+                    new = np.ones(len(order), dtype=bool)
+                    a, b = h1[order], h2[order]
+                    new[1:] = (a[1:] != a[:-1]) | (b[1:] != b[:-1])
+                    lead_doc, lead_at = (x[order][new][np.cumsum(new) - 1] for x in (owner, begin))
+                    here = order[~new & ((owner[order] != lead_doc) | (begin[order] != lead_at))]
+                    _pack(out, SPAN_ROWS, (edge[here] % U(buckets)).astype(np.int32), owner[here], begin[here].astype(np.int32))
+                    ask = np.sort(order[new])
+                    _pack(out, QUERY_ROWS, (edge[ask] % U(buckets)).astype(np.int32), h1[ask], h2[ask], owner[ask], begin[ask].astype(np.int32))
                 yield _batch(out)
 
     return emit
 
+
 SPANS = "key long, start int, n int"
 
+
 def _later_windows(table: pa.Table) -> pa.Table:
     h1, h2, doc, at = _columns(table, QUERY_ROWS, [np.uint64, np.uint64, np.int64, np.int32])
     order = np.lexsort((at, doc, h2, h1))
@@ -223,10 +315,21 @@ def _later_windows(table: pa.Table) -> pa.Table:
     new[1:] = (doc[1:] != doc[:-1]) | (at[1:] > at[:-1] + 1)
     begin = np.flatnonzero(new)  # of runs of consecutive starts
     n = at[np.append(begin[1:], len(doc)) - 1] - at[begin] + 1 if len(doc) else at
+    # of a path's occurrences, all but the earliest
+    head, owner, start, count = _columns(table, PATH_ROWS, [np.uint64, np.int64, np.int32, np.int32])
+    order = np.lexsort((start, owner, head))
+    head, owner, start, count = head[order], owner[order], start[order], count[order]
+    again = np.zeros(len(head), dtype=bool)
+    again[1:] = head[1:] == head[:-1]
+    group = np.cumsum(~again) - 1
+    if len(head):  # rows that share a doc_id may hold the very same place
+        again &= (owner != owner[~again][group]) | (start != start[~again][group])
+    run_doc, run_start, run_n = _columns(table, RUN_ROWS, [np.int64, np.int32, np.int32])
     (whole,) = _columns(table, WHOLE_ROWS, [np.int64])
-    keys = np.concatenate([doc[begin], whole])
-    starts = np.concatenate([at[begin], np.zeros(len(whole), np.int64)])
-    return pa.table({"key": keys, "start": starts.astype(np.int32), "n": np.concatenate([n, np.full(len(whole), ALL)]).astype(np.int32)})
+    keys = np.concatenate([doc[begin], owner[again], run_doc, whole])
+    starts = np.concatenate([at[begin], start[again], run_start, np.zeros(len(whole), np.int64)])
+    return pa.table({"key": keys, "start": starts.astype(np.int32), "n": np.concatenate([n, count[again], run_n, np.full(len(whole), ALL)]).astype(np.int32)})
+
 
 def cut(text: str | None, runs: list[tuple[int, int]], window: int = WINDOW) -> tuple[list[bytes], int]:
     """The kept words of a text and the number of words; a run is a window start and a count of consecutive starts."""
@@ -243,14 +346,19 @@ def cut(text: str | None, runs: list[tuple[int, int]], window: int = WINDOW) ->
 def with_spans(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     """doc_id and text of every row of `docs`, plus runs: an array of (start, n) of its repeated windows, or null.
 
-    Both joins deal `rows` by the same key and columns, so its shuffle is written once and read twice.
+    All joins deal `rows` by the same key and columns, so its shuffle is written once and read again.
     """
-    rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NONE)).alias("key"), "text")
+    rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NONE)).alias("key"), F.xxhash64("text").alias("th"), "text")
     buckets = max(64, 4 * rows.rdd.getNumPartitions())
     edges = rows.mapInArrow(_emit_edges(buckets, window), PACKED)
     hits = edges.groupBy("bucket").applyInArrow(_repeated_edges, HITS)
-    mine = hits.groupBy("key").agg(F.max("copy").alias("copy"), F.collect_list(F.when(~F.col("copy"), F.col("edge"))).alias("edges"))
-    queries = rows.join(mine, "key", "left").mapInArrow(_emit_windows(buckets, window), PACKED)
+    mine = stored(hits.groupBy("key").agg(F.max("copy").alias("copy"), F.collect_list(F.when(~F.col("copy"), F.col("edge"))).alias("edges")), "kmers")
+    walks = mine.where(~F.col("copy") & (F.size("edges") > 0)).select("key", "edges")
+    found = rows.join(walks, "key").mapInArrow(_emit_nodes(window), NODES)
+    same = lambda c: (F.min(c) == F.max(c)) & (F.min(c) != 0)
+    nodes = found.groupBy("node").agg((same("into") & same("out")).alias("plain"))
+    marks = found.select("key", "th", "pos", "node").join(nodes, "node").groupBy("key").agg(F.collect_list(F.struct("th", "pos", "plain")).alias("marks"))
+    queries = rows.join(mine.select("key", "copy"), "key", "left").join(marks, "key", "left").mapInArrow(_emit_windows(buckets, window), PACKED)
     spans = queries.groupBy("bucket").applyInArrow(_later_windows, SPANS)
     runs = spans.groupBy("key").agg(F.collect_list(F.struct("start", "n")).alias("runs"))
     return rows.join(runs, "key", "left").select(F.when(F.col("key") != NONE, F.col("key")).alias("doc_id"), "text", "runs")
