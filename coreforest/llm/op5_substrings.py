@@ -20,7 +20,7 @@ second.  The stages, all Spark joins or grouped tasks over packed arrays:
 
 Hot spans: degrees are added up inside tasks before the shuffle; a slice of documents resolves what repeats inside itself
 and sends one row per distinct k-mer, path or window, so a passage shared by a third of all rows reaches its bucket once per
-slice, not once per document; the join of stage 3 is a sort-merge join that adaptive execution splits by size.  Copies of a
+slice, not once per document; in the join of stage 3 nodes of more than a thousandth of all occurrences are broadcast.  Copies of a
 whole text are resolved by its digest.  Nothing is dropped or sampled: each window is decided by a path or by itself.
 
 Nulls: a null text has no words, a null doc_id orders before all others.  Rows that share a doc_id are one document (same
@@ -44,6 +44,7 @@ from coreforest.llm.shared import stored
 
 WINDOW = 20
 EDGE = 6
+HOT = 1000
 #: Keys of a null doc_id, and of "known to repeat" in a row of a k-mer.
 NONE, MANY = -(2**63), -(2**63) + 1
 PACKED = "bucket int, kind int, a binary, b binary, c binary, d binary"
@@ -356,8 +357,14 @@ def with_spans(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     walks = mine.where(~F.col("copy") & (F.size("edges") > 0)).select("key", "edges")
     found = rows.join(walks, "key").mapInArrow(_emit_nodes(window), NODES)
     same = lambda c: (F.min(c) == F.max(c)) & (F.min(c) != 0)
-    nodes = found.groupBy("node").agg((same("into") & same("out")).alias("plain"))
-    marks = found.select("key", "th", "pos", "node").join(nodes, "node").groupBy("key").agg(F.collect_list(F.struct("th", "pos", "plain")).alias("marks"))
+    nodes = found.groupBy("node").agg((same("into") & same("out")).alias("plain"), F.count(F.lit(1)).alias("size"))
+    # a node of more than a HOT-th of all occurrences (counted once a document) is broadcast, and its occurrences are dealt by place
+    hot = F.col("size") * HOT > (walks.agg(F.sum(F.size("edges"))).first()[0] or 0)
+    places = found.select("key", "th", "pos", "node").join(F.broadcast(nodes.where(hot).select("node", F.col("plain").alias("known"))), "node", "left")
+    places = places.withColumn("asked", F.when(F.col("known").isNull(), F.col("node")).otherwise(F.xxhash64("key", "pos")))
+    rare = nodes.where(~hot).select(F.col("node").alias("asked"), "plain")
+    marked = places.join(rare, "asked", "left").withColumn("plain", F.coalesce("known", "plain"))
+    marks = marked.groupBy("key").agg(F.collect_list(F.struct("th", "pos", "plain")).alias("marks"))
     queries = rows.join(mine.select("key", "copy"), "key", "left").join(marks, "key", "left").mapInArrow(_emit_windows(buckets, window), PACKED)
     spans = queries.groupBy("bucket").applyInArrow(_later_windows, SPANS)
     runs = spans.groupBy("key").agg(F.collect_list(F.struct("start", "n")).alias("runs"))

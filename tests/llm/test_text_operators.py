@@ -330,6 +330,28 @@ def test_substring_removal(spark, documents, odd):
     assert op5_substrings.digests(op5_substrings.with_spans(docs.limit(0))).count() == 0
 
 
+def test_paths_decide_long_spans(spark):
+    """Long shared spans against brute force, and that nearly all of their windows are settled by a path."""
+    import numpy as np
+
+    r = random.Random(21)
+    word = lambda: "".join(r.choice("abcdefghij") for _ in range(5))
+    shared = [word() for _ in range(300)]
+    texts = [" ".join([*(word() for _ in range(30)), *shared[a:b], *(word() for _ in range(30))]) for a, b in ((0, 300), (0, 300), (50, 300), (0, 200))]
+    texts += [" ".join(["w"] * 90), " ".join(["w"] * 70 + ["v"] * 70), " ".join(["w v"] * 60)]
+    docs = docs_of(spark, texts)
+    want = {d: hashlib.sha256(b" ".join(kept)).hexdigest() for d, kept in brute_removal(list(enumerate(texts)), 20).items()}
+    whole = {x.doc_id: x.kept_sha256 for x in op5_substrings.digests(op5_substrings.with_spans(docs)).collect()}
+    assert whole == want
+    # one text twice as a walk: all but its ends are one path of plain nodes
+    starts, text, edge_at, _ = op5_substrings._edges(np.random.default_rng(1).integers(0, 2**63, 200).astype(np.uint64), np.array([0, 200]), 20)
+    at, owner = op5_substrings._sampled(edge_at, np.array([0, 200]))
+    plain = np.zeros(len(at), dtype=bool)
+    plain[1:-1] = True
+    heads, begin, count, inside = op5_substrings._paths(at, owner, plain, starts, edge_at, 20)
+    assert len(heads) == 1 and count[0] == inside.sum() > 100 and begin[0] == starts[inside][0]
+
+
 # --- 6 ---------------------------------------------------------------------------------------------------------------
 
 
