@@ -6,11 +6,6 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
-def choose_two(n: Column) -> Column:
-    """n over 2 in whole numbers."""
-    return F.call_function("div", n * (n - 1), F.lit(2).cast("long"))
-
-
 def cosine(a: Column, b: Column) -> Column:
     """Cosine of two arrays in double precision; null where undefined."""
     dot = lambda x, y: F.aggregate(F.zip_with(x, y, lambda p, q: p.cast("double") * q.cast("double")), F.lit(0.0), lambda s, t: s + t)

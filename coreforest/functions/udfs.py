@@ -36,8 +36,18 @@ def h_index_expr(values: Column) -> Column:
     return F.size(F.filter(F.transform(ordered, lambda x, i: x > i), lambda ok: ok))
 
 
+#: Nodes of a forest that a table function may carry along.
+SMALL = 1_000_000
+
+
+def _checked(nodes: list) -> None:
+    if len(nodes) > SMALL:
+        raise ValueError(f"a table function carries at most {SMALL} nodes; use forest_index for larger forests")
+
+
 def forest_path(nodes: list[tuple[int, int | None]]):
     """A table function forest_path(pivot) -> (step, node) over a small forest given as (pivot, parent) pairs."""
+    _checked(nodes)
     up = dict(nodes)
 
     @udtf(returnType="step: int, node: bigint")
@@ -53,6 +63,7 @@ def forest_path(nodes: list[tuple[int, int | None]]):
 
 def core_members(own: dict[int, list[int]], nodes: list[tuple[int, int | None]]):
     """A table function core_members(pivot) -> (v) over a small forest."""
+    _checked(nodes)
     below: dict[int, list[int]] = {}
     for p, q in nodes:
         below.setdefault(q, []).append(p)

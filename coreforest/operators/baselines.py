@@ -6,7 +6,6 @@ import heapq
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -278,8 +277,3 @@ def brute_force_primary(edges: DataFrame, expanded: DataFrame) -> DataFrame:
         three = three.join(side, c) if c == "x" else three.join(side, [c]).where(f"core = core_{c}").drop(f"core_{c}")
     tri = three.groupBy("core").agg(F.count(F.lit(1)).alias("tri"))
     return flat.join(tri, "core", "left").select("core", "n", "m2", "b", F.coalesce("tri", F.lit(0)).alias("tri"), "trip")
-
-
-def timed_table(rows: dict[str, float]) -> pd.DataFrame:
-    """Times of methods as a small frame, for reports."""
-    return pd.DataFrame(sorted(rows.items()), columns=["method", "seconds"])

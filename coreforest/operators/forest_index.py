@@ -9,11 +9,17 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
+#: Nodes that the numbering task takes.
+ONE_TASK = 5_000_000
+
+
 def number(nodes: DataFrame) -> DataFrame:
     """nodes plus depth, root, node_lo, node_hi (pre-order of nodes, end exclusive); own_n, if there, gives pre_lo, pre_hi of vertices.
 
-    Runs over the nodes, one row per k-core, in one task; vertices are never gathered.
+    Runs over the nodes, one row per k-core, in one task; vertices are never gathered, and more than ONE_TASK nodes raise.
     """
+    if nodes.limit(ONE_TASK + 1).count() > ONE_TASK:
+        raise ValueError(f"more than {ONE_TASK} nodes; rollup by pointer doubling needs no pre-order")
     sized = "own_n" in nodes.columns
     rows = nodes.select("pivot", "k", "parent", (F.col("own_n") if sized else F.lit(1)).cast("long").alias("own_n"))
 

@@ -4,6 +4,8 @@ the node of its lowest-ranked vertex.
 
 from __future__ import annotations
 
+import math
+
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -12,6 +14,10 @@ from coreforest.operators import graph
 from coreforest.operators import profile as profiles
 
 
+#: Edges that a task of the colour blocks holds, about.
+BLOCK_EDGES = 1_000_000
+
+
 def type_a(profile: DataFrame, membership: DataFrame) -> DataFrame:
     """(pivot, n, m2, b): vertices, twice the edges, and boundary edges; b is negative where a node absorbs more than it adds."""
     rows = profile.join(membership.select("v", "pivot"), "v")
@@ -42,13 +48,14 @@ def _lowest(*corners: tuple[str, str]):
     return F.least(*[F.struct(F.col(c).alias("c"), F.col(v).alias("v")) for c, v in corners])["v"].alias("low")
 
 
-def triangles(edges: DataFrame, membership: DataFrame, method: str = "degree", q: int = 4) -> DataFrame:
+def triangles(edges: DataFrame, membership: DataFrame, method: str = "degree", q: int | None = None) -> DataFrame:
     """(pivot, tri) for nodes with triangles.
 
     `degree`: wedges at the end of smaller degree, closed by a join; work is the sum over edges of the smaller degree.
     `rank`: wedges at the lower-ranked end, whose apex is then the credited corner.
     `array`: per oriented edge the intersection of two sorted out-lists, without shuffled wedges.
-    `blocks`: vertices coloured with q colours, a task for each colour triple; edges are copied about q times.
+    `blocks`: vertices coloured with q colours, a task for each colour triple; edges are copied about q times.  A task sees
+    about 9 / q^2 of the edges, so q follows their number if it is not given.
     """
     if method in ("degree", "rank"):
         arcs = _ordered(edges, membership, method)
@@ -65,7 +72,8 @@ def triangles(edges: DataFrame, membership: DataFrame, method: str = "degree", q
         found = rows.select("a", "ca", "b", "cb", F.explode(F.array_intersect("out", "far")).alias("x")).join(membership.select(F.col("v").alias("x"), F.col("c").alias("cx")), "x")
         return _credited(found.select(_lowest(("ca", "a"), ("cb", "b"), ("cx", "x"))), membership)
     if method == "blocks":
-        return _credited(_blocks(_ordered(edges, membership, "rank"), q), membership)
+        colours = q or max(2, math.ceil(3 * math.sqrt(edges.count() / BLOCK_EDGES)))
+        return _credited(_blocks(_ordered(edges, membership, "rank"), colours), membership)
     raise ValueError(f"no method {method!r}")
 
 

@@ -1,14 +1,14 @@
 """DuckDB counterparts that recompute results by definition, from nothing but a graph's edges.
 
 Coreness is a recursive h-index; k-core membership at all levels at once is recursive minimum labels, a label being
-coreness * 10^9 + vertex; primary values count edges, closed triples and pairs inside each expanded k-core.
+coreness * 10^15 + vertex; primary values count edges, closed triples and pairs inside each expanded k-core.
 """
 
 from __future__ import annotations
 
 import re
 
-BIG = 1_000_000_000
+BIG = 1_000_000_000_000_000
 
 
 def base(graph: str) -> str:

@@ -12,8 +12,13 @@ def text(df: DataFrame) -> str:
 def problems(df: DataFrame, allow_single: bool = False) -> list[str]:
     plan = text(df).partition("== Physical Plan ==")[2]
     found = [x for x in ("CartesianProduct", "BroadcastNestedLoopJoin", "BatchEvalPython") if x in plan]
-    if "Exchange SinglePartition" in plan and "Window" in plan and not allow_single:
-        found.append("a window over one partition")
+    waiting = False
+    for line in plan.splitlines():  # below a window, the next exchange is the one that deals its rows
+        waiting |= "Window [" in line
+        if waiting and "Exchange" in line:
+            if "SinglePartition" in line and not allow_single:
+                found.append("a window over one partition")
+            waiting = False
     return found
 
 

@@ -159,6 +159,17 @@ def _paths(s: Solved) -> DataFrame:
     return spark.sql("SELECT n.pivot, p.step, p.node FROM surface_nodes n, LATERAL forest_path(n.pivot) p")
 
 
+def _members(s: Solved) -> DataFrame:
+    """(pivot, v): the table function's k-core of every node of a small forest."""
+    spark = s.edges.sparkSession
+    own: dict[int, list[int]] = {}
+    for r in s.membership.limit(10_000).collect():
+        own.setdefault(r["pivot"], []).append(r["v"])
+    spark.udtf.register("core_members", udfs.core_members(own, [(r["pivot"], r["parent"]) for r in s.nodes.limit(10_000).collect()]))
+    s.nodes.createOrReplaceTempView("surface_members")
+    return spark.sql("SELECT n.pivot, m.v FROM surface_members n, LATERAL core_members(n.pivot) m")
+
+
 def _as_of(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = _events(spark, sf_dir)
     clicks = rows.where("event_type = 'click'").groupBy("user_id", "ts").agg(F.max("event_id").alias("click"))
@@ -312,6 +323,7 @@ def queries(on: Callable[[str, Callable[[Solved], DataFrame]], Query], solved: C
             _values(G, f"SELECT pivot, round({oracles.SCORES['average_degree']}, 6) AS a, round({oracles.SCORES['internal_density']}, 6) AS i, round({oracles.SCORES['conductance']}, 6) AS c, round({oracles.SCORES['clustering']}, 6) AS t, (n >= 1)::INT + (CASE WHEN (n >= 2)::INT + (m2 // 2 >= 2)::INT + (b >= 2)::INT >= 2 THEN 1 ELSE 0 END) + (n >= 3 AND m2 // 2 >= 3 AND b >= 3)::INT AS h FROM val, whole", True),
         ),
         "forest_path__nation_region": (on("nation_region", _paths), _labels("nation_region", "SELECT x.pivot, walk.depth - y.depth AS step, y.pivot AS node FROM walk JOIN node x ON x.pivot = walk.pivot JOIN walk y ON list_contains(walk.path, y.pivot)", PLACES)),
+        "core_members__nation_region": (on("nation_region", _members), _values("nation_region", "SELECT pivot, v FROM inside")),
         f"edge_list_bucketed__{G}": (_bucketed, _graph(G, "SELECT s AS src, count(*) AS deg, sum(d)::BIGINT AS total FROM arcs GROUP BY s")),
         "declared_tables": (_declared, " UNION ALL ".join(f"SELECT '{t}' AS name, count(*) AS n FROM {t}" for t in tables.COLUMNS)),
         "windows_stream_tumbling__events": (_stream_windows, "SELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M') AS start, event_type, count(DISTINCT user_id) AS users FROM events GROUP BY 1, 2"),

@@ -8,6 +8,8 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
+from coreforest.sources import tables
+
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
 
 _CP = "SELECT DISTINCT o_custkey AS c, l_partkey AS p, c_nationkey AS nk FROM {lineitem} JOIN {orders} ON l_orderkey = o_orderkey JOIN {customer} ON o_custkey = c_custkey"
@@ -37,6 +39,11 @@ def _ids(pairs: str) -> str:
     return f"SELECT least(u, v) AS u, greatest(u, v) AS v FROM (SELECT DISTINCT 2 * a AS u, 2 * b + 1 AS v FROM ({pairs}))"
 
 
+def _owned(items: str) -> str:
+    """Owners and their items of two owners or more, whatever their number: the graph of both has no pairs of owners."""
+    return f"SELECT p.o, p.x FROM ({items}) p JOIN (SELECT x FROM ({items}) GROUP BY x HAVING count(*) >= 2) k ON k.x = p.x"
+
+
 _HREFS = "SELECT DISTINCT o, x FROM ({hrefs}) WHERE x <> ''"
 #: name -> (Spark SQL, DuckDB SQL) of sources that split text.
 SPLITS = {
@@ -52,6 +59,10 @@ SPLITS = {
         "SELECT page_id AS o, explode(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS x FROM {pages}",
         "SELECT page_id AS o, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS x FROM {pages}",
     ),
+    "number": (
+        "cast(conv(substr(md5(x), 1, 12), 16, 10) AS bigint)",
+        "cast('0x' || substr(md5(x), 1, 12) AS BIGINT)",
+    ),
     "cosine": (
         "aggregate(zip_with(x.embedding, y.embedding, (p, q) -> cast(p AS double) * cast(q AS double)), double(0), (s, t) -> s + t)",
         "list_dot_product(x.embedding::DOUBLE[], y.embedding::DOUBLE[])",
@@ -71,7 +82,9 @@ GRAPHS: dict[str, str] = {
     "part_supplier": _ids("SELECT l_partkey AS a, l_suppkey AS b FROM {lineitem}"),
     "customer_part": _ids("SELECT o_custkey AS a, l_partkey AS b FROM {lineitem} JOIN {orders} ON l_orderkey = o_orderkey"),
     "page_link": _shared(_HREFS, 2, 20),
-    "page_target": _ids(f"SELECT o AS a, dense_rank() OVER (ORDER BY x) AS b FROM ({_HREFS})"),
+    "page_target": _ids(f"SELECT o AS a, {{number}} AS b FROM ({_HREFS})"),
+    "doc_line_target": _ids(f"SELECT o AS a, {{number}} AS b FROM ({_owned('{lines}')})"),
+    "doc_term_target": _ids(f"SELECT o AS a, {{number}} AS b FROM ({_owned('{words}')})"),
     "user_cohour": f"SELECT DISTINCT p.o AS u, q.o AS v FROM ({_USERS}) p JOIN ({_USERS}) q ON p.x = q.x AND p.o < q.o",
     "embedding_cosine": "SELECT x.vec_id AS u, y.vec_id AS v FROM {embeddings} x JOIN {embeddings} y ON x.vec_id < y.vec_id WHERE {cosine} > 0.35",
     "embedding_knn8": "SELECT DISTINCT least(a, b) AS u, greatest(a, b) AS v FROM (SELECT a, b, row_number() OVER (PARTITION BY a ORDER BY s DESC, b) AS k FROM (SELECT x.vec_id AS a, y.vec_id AS b, {cosine} AS s FROM {embeddings} x JOIN {embeddings} y ON x.vec_id <> y.vec_id)) WHERE k <= 8",
@@ -99,6 +112,6 @@ def duckdb_sql(name: str) -> str:
 def edges(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """Canonical edges of a workload graph; only the columns it names are read."""
     text = _filled(name, 0)
-    used = {t: spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in TABLES if "{" + t + "}" in text}
+    used = {t: tables.read(spark, sf_dir, t) for t in TABLES if "{" + t + "}" in text}
     found = spark.sql(f"SELECT cast(u AS bigint) AS u, cast(v AS bigint) AS v FROM ({text})", **used)
     return found

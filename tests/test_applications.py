@@ -113,3 +113,17 @@ def test_columns_and_lint(spark):
     assert rows(got.select("x", "a")) == [(12, 2), (3, 0), (3, 2)]
     assert lint.problems(got) == []
     assert lint.problems(pts.crossJoin(spans))
+
+
+def test_plans_of_registered_queries(spark):
+    """No nested loop, row-at-a-time Python or one-partition window in the plans of a graph's queries."""
+    from conftest import SF
+
+    from coreforest import catalog
+    from coreforest.plans import lint
+
+    for name in catalog.QUERIES:
+        # statistics join one-row tables, table functions are per row, and offsets of ranks are a window over counts
+        if name.endswith("__nation_region") and not name.startswith(("stats__", "forest_path__", "core_members__")):
+            df = catalog.QUERIES[name](spark, SF)
+            assert lint.problems(df, allow_single=name.startswith("rank__")) == [], name
