@@ -38,7 +38,8 @@ def run(sf_dir: str, cpus: str, graphs: tuple[str, ...], compare: bool) -> dict:
         into[name] = round(time.perf_counter() - began, 3)
         return out
 
-    spark.range(1).count()
+    # workers are up before anything is timed, for our methods and the serial ones alike
+    spark.range(0, 1000, 1, int(cpus)).mapInArrow(lambda batches: batches, "id long").count()
     for g in graphs:
         edges = timed(f"edges__{g}", lambda g=g: stored(workloads.edges(spark, sf_dir, g), "edges"))
         m = edges.count()
