@@ -96,10 +96,12 @@ def held_out() -> Column:
 
 
 def train(docs: DataFrame, sample: int = SAMPLE) -> Model | None:
-    """The model from labelled rows that are not held out."""
+    """The model from labelled rows that are not held out; more than `sample` languages raise."""
     able = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & F.col("doc_id").isNotNull() & ~held_out())
-    counts = able.groupBy("lang").agg(F.count(F.lit(1)).alias("n"))
-    counts = counts.withColumn("each", F.greatest(F.lit(1), F.lit(sample) / F.count(F.lit(1)).over(Window.partitionBy(F.lit(0)))).cast("long"))
+    found = able.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).limit(sample + 1).collect()
+    if len(found) > sample:
+        raise ValueError(f"more than {sample} languages")
+    counts = docs.sparkSession.createDataFrame([(r["lang"], r["n"], sample // len(found)) for r in found], "lang string, n long, each long")
     draw = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30))
     drawn = able.select("doc_id", "lang", "text").join(F.broadcast(counts), "lang").where(draw < (1.3 * F.col("each") + 20) / F.col("n") * (1 << 30))
 

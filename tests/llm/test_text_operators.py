@@ -370,6 +370,17 @@ def test_language(spark, documents, odd):
     assert {r.lang_pred for r in op6_langid.with_language(odd, None).collect()} == {"und"}
 
 
+def test_language_by_length(spark):
+    """Held-out accuracy in bands of length, on whole texts of 1 to thousands of words."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text", "lang", op6_langid.held_out().alias("held"))
+    bands = {}
+    for r in op6_langid.with_language(docs, op6_langid.train(docs)).where("held and lang is not null and text rlike '[a-zA-Z]'").collect():
+        bands.setdefault(len(str(len(r.text.split()))), []).append(r.lang == r.lang_pred)
+    assert len(bands) >= 3 and all(sum(b) >= 0.95 * len(b) for b in bands.values() if len(b) >= 20)
+    with pytest.raises(ValueError):
+        op6_langid.train(docs, 2)
+
+
 def test_linear_scores_equal_kernel():
     import numpy as np
 
