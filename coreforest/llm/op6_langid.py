@@ -22,7 +22,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 
-from coreforest.llm import vec
+from coreforest.llm import tokens, vec
 
 WIDTH = 8192
 GRAMS = (1, 2, 3, 4)
@@ -101,17 +101,20 @@ def train(docs: DataFrame, sample: int = SAMPLE) -> Model | None:
     found = able.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).limit(sample + 1).collect()
     if len(found) > sample:
         raise ValueError(f"more than {sample} languages")
-    counts = docs.sparkSession.createDataFrame([(r["lang"], r["n"], sample // len(found)) for r in found], "lang string, n long, each long")
+    # an Arrow table: rows of Python would start a second set of Python workers on the executors, which stays
+    quota = {"lang": pa.array([r["lang"] for r in found], pa.string()), "n": pa.array([r["n"] for r in found], pa.int64()), "each": pa.array([sample // len(found) for _ in found], pa.int64())}
+    counts = docs.sparkSession.createDataFrame(pa.table(quota))
     draw = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30))
     drawn = able.select("doc_id", "lang", "text").join(F.broadcast(counts), "lang").where(draw < (1.3 * F.col("each") + 20) / F.col("n") * (1 << 30))
 
     def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tokens.forget()
         for batch in batches:
             for part in vec.slices(batch, "text"):
                 bits = np.packbits(presence(part.column("text")), axis=1)
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("lang"), part.column("each"), pa.array([b.tobytes() for b in bits], pa.binary())], names=["doc_id", "lang", "each", "bits"])
 
-    rows = drawn.select("doc_id", "lang", "each", "text").mapInArrow(features, "doc_id long, lang string, each long, bits binary")
+    rows = drawn.select("doc_id", "lang", "each", "text").mapInArrow(vec.lean(features), "doc_id long, lang string, each long, bits binary")
     rank = F.row_number().over(Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id", "bits"))
     got = rows.withColumn("rank", rank).where("rank <= each").select("lang", "bits", "rank").collect()  # at most `sample` rows of WIDTH bits
     if not got:
@@ -145,6 +148,7 @@ def with_language(docs: DataFrame, model: Model | None) -> DataFrame:
     docs = docs.drop("lang_pred", "lang_score")
 
     def predict(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tokens.forget()
         model = shared.value
         score = model.scorer() if model else None
         for batch in batches:
@@ -152,7 +156,7 @@ def with_language(docs: DataFrame, model: Model | None) -> DataFrame:
                 names, best = predict_column(part.column("text"), model, score)
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(names, pa.string()), pa.array(best, pa.float64())], names=[*part.schema.names, "lang_pred", "lang_score"])
 
-    return docs.mapInArrow(predict, StructType([*docs.schema.fields, StructField("lang_pred", StringType()), StructField("lang_score", DoubleType())]))
+    return docs.mapInArrow(vec.lean(predict), StructType([*docs.schema.fields, StructField("lang_pred", StringType()), StructField("lang_score", DoubleType())]))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -4,6 +4,7 @@ The vocabulary's pattern never looks back, and always ends a piece before a spac
 a run of letters, digits or marks, and after a lone line end between visible characters.  So a text can be cut there and its
 chunks encoded apart by the `tokenizers` library.  Each distinct chunk of a slice is encoded once; chunks are told apart
 by their bytes, never by a hash.  Texts that hold the special token's string go as they are.  A worker process has one encoder, which remembers at most `limit` bytes of chunks.
+It lives on between tasks; `forget` is for other operators whose tasks meet it in a worker that is used again.
 """
 
 from __future__ import annotations
@@ -38,6 +39,13 @@ def encoder(folder: str = FOLDER) -> Encoder:
     return _ENCODERS[folder]
 
 
+def forget() -> None:
+    """Drops this process's encoders and gives back their memory; the next call of `encoder` reads the vocabulary again."""
+    if _ENCODERS:
+        _ENCODERS.clear()
+        vec.give_back()
+
+
 class Encoder:
     """`limit` bounds the bytes of remembered chunks; beyond it the memory starts afresh."""
 

@@ -1,8 +1,13 @@
+import ctypes
 import re
+from pathlib import Path
 
 import corpus_pipeline
+import pyarrow as pa
+import pyarrow.parquet as pq
 from conftest import SF
-from coreforest.llm import op4_pii
+from coreforest.llm import op4_pii, op6_langid, tokens
+from pyspark import SparkContext
 from test_text_operators import brute_groups, check_packing
 
 
@@ -61,3 +66,30 @@ def test_every_distinct_text_is_kept(spark):
         at = stage(spark, at, SF)
     assert sorted(((r.doc_id, r.text) for r in at.collect()), key=str) == sorted(want, key=str)
     assert sorted(str(r.doc_id) for r in corpus_pipeline.packing(spark, at, SF).collect()) == ["1", "2", "9", "9", "None"]
+
+
+def test_language_leaves_workers_lean(spark, monkeypatch):
+    """A worker that runs a language task keeps neither the packing stage's encoder nor memory that the task has freed."""
+
+    def held():
+        return sum(int(x) for x in re.findall(r"\nPss_Anon:\s+(\d+)", Path("/proc/self/smaps_rollup").read_text())) / 1024
+
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    model, taken = op6_langid.train(docs), []
+    monkeypatch.setattr(type(docs), "mapInArrow", lambda self, work, schema: taken.append(work) or self)
+    op6_langid.with_language(docs, model)
+    table = pq.read_table("/root/testdata/sf0.01/documents.parquet", columns=["doc_id", "text"])
+    tokens.encoder().encode(pa.array(["Hello there world"]))
+    assert sum(b.num_rows for b in taken[0](iter(table.to_batches()))) == table.num_rows
+    assert not tokens._ENCODERS
+    at_end = held()
+    pa.default_memory_pool().release_unused()
+    ctypes.CDLL(None).malloc_trim(0)
+    assert at_end - held() < 16
+
+
+def test_training_starts_no_workers_of_its_own(spark, monkeypatch):
+    """Rows of Python, dealt out as an RDD, run in Python workers other than those of the DataFrame functions."""
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    monkeypatch.setattr(SparkContext, "parallelize", lambda *a, **b: (_ for _ in ()).throw(AssertionError("an RDD of Python rows")))
+    assert op6_langid.train(docs).classes == sorted({r.lang for r in docs.select("lang").distinct().collect() if r.lang})
