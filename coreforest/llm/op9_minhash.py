@@ -11,8 +11,8 @@
 4. Joint estimate.  Pairs whose likelihood in J, given both set sizes, peaks below `floor` are set aside; the rest are
    confirmed on their full sets: 100 * intersection >= 80 * union.
 5. Components of confirmed links.  Classes that share a leader but still lie in different components are compared too,
-   block by block inside tasks (intersections by incidence products), and what may meet the threshold is confirmed, so no
-   link that banding saw is lost and no list of all pairs is ever made.
+   block by block inside tasks, on their full sets (intersections by incidence products).  A block pair returns what its
+   links join, fewer rows than it has classes, so no link that banding saw is lost and no list of all pairs is ever made.
 
 At similarity 0.8 a pair shares no band with a chance of (1 - 0.8^4)^32 < 5e-8.
 
@@ -177,25 +177,24 @@ def _confirmed(pairs: DataFrame, texts: DataFrame, width: int, percent: int) ->
 
 
 def _sets(texts: DataFrame, reps: DataFrame, width: int) -> DataFrame:
-    """(rep, set): the set of each class in `reps` as sorted 32-bit hashes, one after the other."""
+    """(rep, set): the set of each class in `reps` as sorted shingle hashes, one after the other."""
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in vec.slices(batch, "text"):
                 values, owner, sizes = shingles(part.column("text"), width)
                 ends = np.cumsum(sizes)
-                small = (vec.mix(values) >> U(32)).astype(np.uint32)
-                yield pa.RecordBatch.from_arrays([part.column("rep"), pa.array([small[e - n : e].tobytes() for e, n in zip(ends, sizes, strict=True)], pa.binary())], names=["rep", "set"])
+                yield pa.RecordBatch.from_arrays([part.column("rep"), pa.array([values[e - n : e].tobytes() for e, n in zip(ends, sizes, strict=True)], pa.binary())], names=["rep", "set"])
 
     return texts.join(reps, "rep").select("rep", "text").mapInArrow(pack, "rep long, set binary")
 
 
-def _meeting(table: pa.Table, percent: int) -> np.ndarray:
-    """Pairs of one block pair that may meet the threshold: intersections by incidence products, never fewer than the true ones."""
-    rep, comp, own = (table.column(c).to_numpy() for c in ("rep", "comp", "own"))
+def _links(table: pa.Table, percent: int) -> np.ndarray:
+    """Which rows of one block pair (down) link with which of a larger component (across), by the full sets."""
+    comp, own = (table.column(c).to_numpy() for c in ("comp", "own"))
     i, j = table.column("i")[0].as_py(), table.column("j")[0].as_py()
-    parts = [np.frombuffer(x, np.uint32) for x in table.column("set").to_pylist()]
-    n = np.array([len(x) for x in parts], dtype=np.float32)
+    parts = [np.frombuffer(x, np.uint64) for x in table.column("set").to_pylist()]
+    n = np.array([len(x) for x in parts], dtype=np.float64)
     _, column, count = np.unique(np.concatenate(parts), return_inverse=True, return_counts=True)
     row = np.repeat(np.arange(len(parts)), n.astype(np.int64))
     use = count[column] > 1
@@ -203,23 +202,40 @@ def _meeting(table: pa.Table, percent: int) -> np.ndarray:
     row, column = row[use], place[column[use]]
     order = np.argsort(column, kind="stable")
     row, column = row[order], column[order]
-    shared = np.zeros((len(parts), len(parts)), np.float32)
+    shared = np.zeros((len(parts), len(parts)))
     width = 8192
     for at in range(0, int(column[-1]) + 1 if len(column) else 0, width):
         lo, hi = np.searchsorted(column, [at, at + width])
         bits = np.zeros((len(parts), width), np.float32)
-        np.add.at(bits, (row[lo:hi], column[lo:hi] - at), 1)
+        bits[row[lo:hi], column[lo:hi] - at] = 1
         shared += bits @ bits.T
     good = 100 * shared >= percent * (n[:, None] + n[None, :] - shared)
-    good &= (comp[:, None] != comp[None, :]) & (rep[:, None] < rep[None, :])
+    good &= comp[:, None] < comp[None, :]
     if i != j:
         good &= own[:, None] != own[None, :]
+    return good
+
+
+def _spanning(comp: np.ndarray, good: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs (smallest, other) of the components that links join: one for each joined component but the smallest."""
+    names, at = np.unique(comp, return_inverse=True)
     x, y = np.nonzero(good)
-    return np.stack([rep[x], rep[y]])
+    near = np.zeros((len(names), len(names)), dtype=bool)
+    near[at[x], at[y]] = True
+    near |= near.T
+    top, seen = np.arange(len(names)), np.zeros(len(names), dtype=bool)
+    for k in np.flatnonzero(near.any(axis=1)):
+        edge = np.array([] if seen[k] else [k], dtype=np.int64)
+        seen[k] = True
+        while len(edge):
+            edge = np.flatnonzero(near[edge].any(axis=0) & ~seen)
+            seen[edge], top[edge] = True, k
+    moved = np.flatnonzero(top != np.arange(len(names)))
+    return names[top[moved]], names[moved]
 
 
 def _crossing(stars: DataFrame, comps: DataFrame, texts: DataFrame, width: int, percent: int) -> DataFrame:
-    """Pairs (a, b) of different components that share a leader and may meet the threshold.
+    """Pairs (a, b) of components that links between classes with a common leader join; of a block pair, a spanning forest.
 
     Classes of one bucket share its leader.  For a leader whose classes lie in several components, those outside the
     commonest one are dealt into blocks and meet each other and the blocks of the rest; inside a component nothing is compared.
@@ -240,7 +256,7 @@ def _crossing(stars: DataFrame, comps: DataFrame, texts: DataFrame, width: int,
     dealt = dealt.select("lead", "rep", "comp", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j")).join(sets, "rep")
 
     def compare(table: pa.Table) -> pa.Table:
-        a, b = _meeting(table, percent)
+        a, b = _spanning(table.column("comp").to_numpy(), _links(table, percent))
         return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
     return dealt.groupBy("lead", "i", "j").applyInArrow(compare, "a long, b long").distinct()
@@ -267,9 +283,7 @@ def linked(docs: DataFrame, width: int = 2, percent: int = 80, bands: int = BAND
     texts = stored(rows.join(asked, F.col("doc_id").eqNullSafe(F.col("named")) & (F.col("th") == F.col("hash"))).dropDuplicates(["rep"]).select("rep", "text"), "texts")
     links = stored(_confirmed(stored(_likely(stars, classes, floor), "likely"), texts, width, percent), "links")
     comps = stored(components.label(links, members, u="a", v="b"), "comps")
-    more = stored(_confirmed(stored(_crossing(stars, comps, texts, width, percent), "likely"), texts, width, percent), "links")
-    joined = more.join(comps.select(F.col("v").alias("a"), F.col("comp").alias("ca")), "a").join(comps.select(F.col("v").alias("b"), F.col("comp").alias("cb")), "b")
-    merged = components.label(joined.select("ca", "cb"), u="ca", v="cb")
+    merged = components.label(stored(_crossing(stars, comps, texts, width, percent), "links"), u="a", v="b")
     final = comps.join(merged.select(F.col("v").alias("comp"), F.col("comp").alias("top")), "comp", "left").select(F.col("v").alias("rep"), F.coalesce("top", "comp").alias("comp"))
     placed = stored(classes.join(final, "rep", "left").select(*digest, "first", "copies", F.coalesce("comp", "rep").alias("comp")), "placed")
     tops = stored(placed.groupBy("comp").agg(F.min("first").alias("top"), F.count(F.lit(1)).alias("size")), "tops")

@@ -446,6 +446,33 @@ def test_near_duplicates(spark, documents, odd):
     assert op9_minhash.grouped(docs.limit(0)).count() == 0
 
 
+def test_classes_of_one_leader_give_spanning_links(spark, monkeypatch):
+    """Near copies that their leader does not join: the rows found grow with the classes, not with their pairs."""
+    r = random.Random(11)
+    base = [f"w{i}" for i in range(120)]
+    texts = []
+    for k in range(60):
+        c = list(base)
+        for at in r.sample(range(120), r.randrange(0, 9)):
+            c[at] = f"x{k}_{at}"
+        texts.append(" ".join(c))
+    texts += [" ".join(f"y{k}_{i}" for i in range(30)) for k in range(5)]
+    want = {d: top for d, (_, top) in brute_groups(list(enumerate(texts))).items()}
+    stars = spark.createDataFrame([(-1, d) for d in want], "a long, b long")
+    comps = spark.createDataFrame([(d, d) for d in want], "v long, comp long")
+    reps = spark.createDataFrame(list(enumerate(texts)), "rep long, text string")
+    for block, alone in ((1024, True), (16, False)):
+        monkeypatch.setattr(op9_minhash, "BLOCK", block)
+        found = [tuple(x) for x in op9_minhash._crossing(stars, comps, reps, 2, 80).collect()]
+        got = dict(zip(want, want, strict=True))
+        for _ in want:
+            for a, b in found:
+                got[a] = got[b] = min(got[a], got[b])
+        assert got == want
+        # one block pair: a spanning forest; more of them: one each
+        assert not alone or len(found) == len(want) - len(set(want.values()))
+
+
 def test_sketch_estimates():
     import numpy as np
 
