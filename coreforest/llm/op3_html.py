@@ -33,7 +33,7 @@ from collections.abc import Iterator
 
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StringType, StructField, StructType
 
@@ -186,9 +186,9 @@ def token(above: int, name: str) -> int:
     return (zlib.crc32(raw, above & 0xFFFFFFFF) | zlib.adler32(raw, zlib.crc32(raw[::-1], above >> 32)) << 32) & (1 << 63) - 1
 
 
-def host_of(url: str | None) -> str:
-    m = re.match(r"[a-zA-Z][a-zA-Z0-9+.-]*://([^/?#]*)", url or "")
-    return (m.group(1).rpartition("@")[2] if m else "").lower()
+def host_of(url: str) -> Column:
+    """The host in column `url`, the same for all that meets by it; empty without one."""
+    return F.lower(F.regexp_extract(F.coalesce(url, F.lit("")), r"^[a-zA-Z][a-zA-Z0-9+.-]*://(?:[^/?#]*@)?([^/?#]*)", 1))
 
 
 STATS = "host string, key long, above long, name string, depth int, fingerprint long, pages long, total long, size long, least long, most long, kept boolean"
@@ -201,8 +201,8 @@ def token_statistics(pages: DataFrame) -> DataFrame:
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found: dict[tuple[str, int], list] = {}
-            for key, url, html in zip(*(batch.column(c).to_pylist() for c in ("key", "url", "html")), strict=True):
-                page, host, own = Page(html or ""), host_of(url), {}
+            for key, host, html in zip(*(batch.column(c).to_pylist() for c in ("key", "host", "html")), strict=True):
+                page, own = Page(html or ""), {}
                 size, check = page.weights()
                 depth, free = [0] * len(page.key), page.kept({0})
                 for k in range(len(page.key)):
@@ -229,7 +229,7 @@ def token_statistics(pages: DataFrame) -> DataFrame:
             types = [pa.string(), pa.int64(), pa.int64(), pa.string(), pa.int32(), *[pa.int64()] * 6, pa.bool_()]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names=[x.split()[0] for x in STATS.split(", ")])
 
-    rows = pages.select(F.xxhash64("page_id", "url").alias("key"), "url", "html").mapInArrow(count, STATS)
+    rows = pages.select(F.xxhash64("page_id", "url").alias("key"), host_of("url").alias("host"), "html").mapInArrow(count, STATS)
     aggregates = [F.bit_xor("fingerprint").alias("fingerprint"), *[F.sum(c).alias(c) for c in ("pages", "total", "size")], F.min("least").alias("least"), F.max("most").alias("most"), F.max("kept").alias("kept")]
     return rows.groupBy("host", "key").agg(*(F.min(c).alias(c) for c in ("above", "name", "depth")), *aggregates)
 
@@ -306,8 +306,9 @@ TEMPLATES = "host string, key long, name string, equivalence_class long, nested_
 def templates(pages: DataFrame) -> DataFrame:
     """Every host's template: tokens, their equivalence classes and nesting, which is the content slot and which is template text."""
     # text on too few pages for any host is left behind before tokens meet by host
-    stats = stored(token_statistics(pages).where((F.col("name") != TEXT) | (F.col("pages") >= TEXT_SHARE * TEXT_PAGES)), "tokens")
-    hosts = stats.where("key = 0").select("host", F.col("pages").alias("n"))
+    stats = token_statistics(pages).where((F.col("name") != TEXT) | (F.col("pages") >= TEXT_SHARE * TEXT_PAGES))
+    # the urls alone tell how many pages a host has, so tokens are read once and need not be written between
+    hosts = pages.groupBy(host_of("url").alias("host")).agg(F.count(F.lit(1)).alias("n"))
     valid = stats.join(hosts, "host").where((F.col("pages") >= LEAST_SHARE * F.col("n")) & ((F.col("name") != TEXT) | (F.col("pages") >= TEXT_SHARE * F.col("n")) & (F.col("n") >= TEXT_PAGES)))
     return valid.drop("n").groupBy("host").applyInPandas(deduce, TEMPLATES)
 
@@ -316,8 +317,7 @@ def extracted(pages: DataFrame) -> DataFrame:
     """page_id, url, text, n_chars for every row of `pages` (page_id, url, html)."""
     slots = templates(pages).where("slot or template").groupBy("host").agg(F.max(F.when(F.col("slot"), F.col("key"))).alias("slot_key"), F.collect_list(F.when(F.col("template"), F.col("key"))).alias("template"))
     slots = stored(slots, "slots")
-    host = F.lower(F.regexp_extract(F.coalesce("url", F.lit("")), r"^[a-zA-Z][a-zA-Z0-9+.-]*://(?:[^/?#]*@)?([^/?#]*)", 1))
-    rows = pages.select("page_id", "url", "html", host.alias("host")).join(slots, "host", "left").select("page_id", "url", "slot_key", "template", "html")
+    rows = pages.select("page_id", "url", "html", host_of("url").alias("host")).join(slots, "host", "left").select("page_id", "url", "slot_key", "template", "html")
 
     def extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

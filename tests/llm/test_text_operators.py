@@ -197,6 +197,20 @@ def test_template_deduction(spark):
     assert op3_html.extracted(pages.limit(0)).count() == 0
 
 
+def test_hosts_are_counted_by_their_urls(spark, monkeypatch):
+    kept, written = op3_html.stored, []
+    monkeypatch.setattr(op3_html, "stored", lambda df, name: written.append(name) or kept(df, name))
+    urls = ["http://a.example/%d", "HTTP://A.Example?%d", "https://u:p@q@a.example#%d"]
+    html = lambda i: f"<body><div class=qa>Welcome here</div><div class=qb>Body {i} " + "word%d " % i * 30 + "<p>Printed by us</p></div></body>"
+    data = [(i, urls[i % 3] % i, html(i)) for i in range(12)] + [(50, "http://b.example", None), (51, None, ""), (52, "no url", "<p>x</p>")]
+    pages = spark.createDataFrame(data, "page_id long, url string, html string").repartition(3)
+    assert {r.host: r.pages for r in op3_html.token_statistics(pages).where("key = 0").collect()} == {"a.example": 12, "b.example": 1, "": 2}
+    got = {r.page_id: r.text for r in op3_html.extracted(pages).collect()}
+    assert got == {i: f"Body {i} " + " ".join([f"word{i}"] * 30) for i in range(12)} | {50: "", 51: "", 52: "x"}
+    # as many rows as hosts are written, not as many as tokens
+    assert written == ["slots"]
+
+
 def layouts():
     """(host, html, main text) of several layouts, with names that say nothing or mislead."""
     r = random.Random(12)
