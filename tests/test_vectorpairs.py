@@ -51,6 +51,10 @@ def test_nearest_equals_sql(spark, monkeypatch):
     _held(spark, monkeypatch, "embedding_knn8")
 
 
-@pytest.mark.parametrize("name", ["embedding_knn8"])
+def test_above_equals_sql(spark, monkeypatch):
+    _held(spark, monkeypatch, "embedding_cosine")
+
+
+@pytest.mark.parametrize("name", ["embedding_knn8", "embedding_cosine"])
 def test_vectors_are_not_joined_pair_by_pair(spark, name):
     _no_pairs_by_join(spark, name)
