@@ -3,7 +3,7 @@ from collections import Counter
 
 import pytest
 
-from coreforest import workloads
+from coreforest import catalog, workloads
 from coreforest.operators import vectorpairs
 
 
@@ -58,3 +58,13 @@ def test_above_equals_sql(spark, monkeypatch):
 @pytest.mark.parametrize("name", ["embedding_knn8", "embedding_cosine"])
 def test_vectors_are_not_joined_pair_by_pair(spark, name):
     _no_pairs_by_join(spark, name)
+
+
+@pytest.mark.parametrize(("method", "made"), [("children", {"edges", "cores", "_forest"})])
+def test_queries_make_only_what_they_read(spark, monkeypatch, method, made):
+    from conftest import SF
+
+    monkeypatch.setattr(catalog, "_SOLVED", {})
+    catalog.QUERIES[f"{method}__embedding_cosine"](spark, SF).count()
+    (s,) = catalog._SOLVED.values()
+    assert {"edges", "cores", "_forest", "profile"} & set(vars(s)) == made
