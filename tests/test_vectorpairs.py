@@ -60,7 +60,7 @@ def test_vectors_are_not_joined_pair_by_pair(spark, name):
     _no_pairs_by_join(spark, name)
 
 
-@pytest.mark.parametrize(("method", "made"), [("children", {"edges", "cores", "_forest"}), ("components", {"edges"})])
+@pytest.mark.parametrize(("method", "made"), [("children", {"edges", "cores", "_forest"}), ("components", {"edges"}), ("coreness", {"edges", "cores"})])
 def test_queries_make_only_what_they_read(spark, monkeypatch, method, made):
     from conftest import SF
 
