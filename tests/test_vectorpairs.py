@@ -1,6 +1,7 @@
 import random
 from collections import Counter
 
+import numpy as np
 import pytest
 
 from coreforest import catalog, workloads
@@ -68,3 +69,33 @@ def test_queries_make_only_what_they_read(spark, monkeypatch, method, made):
     catalog.QUERIES[f"{method}__embedding_cosine"](spark, SF).count()
     (s,) = catalog._SOLVED.values()
     assert {"edges", "cores", "_forest", "profile"} & set(vars(s)) == made
+
+
+def _part(x, first=0):
+    return vectorpairs.Part(np.arange(first, first + len(x)), np.ascontiguousarray(x.T), float(np.sqrt((x**2).sum(1)).max()), np.zeros(len(x), bool))
+
+
+def test_only_doubtful_products_are_summed_again(monkeypatch):
+    # failed before: every pair found was summed again
+    rng, asked = np.random.default_rng(2), []
+    x = rng.normal(size=(900, 16)) / 4
+    x[600:] = x[:300]
+    limit = float(sum(p * q for p, q in zip(x[3], x[5], strict=True)))  # a tie with the limit, not above it
+    exact = vectorpairs._exact
+    monkeypatch.setattr(vectorpairs, "_exact", lambda a, b, i, j: (asked.append(len(i)), exact(a, b, i, j))[1])
+    for scale in (1.0, 1e9):  # single precision; products in double
+        a, b = _part(scale * x[:500]), _part(scale * x[500:], 500)
+        left, right = (vectorpairs.Block(p.ids, {16: p}, p.ids[:0]) for p in (a, b))
+        whole = _part(scale * x)
+        i, j = np.triu_indices(900, 1)
+        want = set(zip(i[found := exact(whole, whole, i, j) > limit * scale * scale].tolist(), j[found].tolist(), strict=True))
+        monkeypatch.setattr(vectorpairs, "SINGLE", 1e6)
+        for tile, across in ((512, 2048), (24, 36), (8, 7)):
+            monkeypatch.setattr(vectorpairs, "TILE", tile)
+            monkeypatch.setattr(vectorpairs, "ACROSS", across)
+            asked.clear()
+            got = []
+            for own, other in ((left, left), (left, right), (right, right)):
+                got += [p for batch in vectorpairs.Above(own, limit * scale * scale).see(other) for p in zip(batch["u"].to_pylist(), batch["v"].to_pylist(), strict=True)]
+            assert len(got) == len(set(got)) and set(got) == want
+            assert 0 < sum(asked) < len(want) / 50
