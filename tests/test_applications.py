@@ -1,10 +1,14 @@
+import random
 from itertools import combinations
 
+import numpy as np
+import pyarrow as pa
+import pytest
 from conftest import rows
 from pyspark.sql import functions as F
 
 from coreforest.functions import columns, sqlapi, udfs
-from coreforest.operators import clique, components, coreness, cost, densest, engagement, extensions, forest, metrics, partitioners, pipeline
+from coreforest.operators import clique, components, coreness, cost, densest, engagement, extensions, forest, metrics, partitioners, pipeline, unionfind
 from coreforest.plans import lint
 from coreforest.sources import edgelist
 
@@ -17,6 +21,34 @@ def test_components_methods(edges_of, spark):
     assert rows(components.label(e, more)) == sorted([*want, (11, 11)], key=str)
 
 
+def test_tasks_cut_their_edges_before_a_shuffle(spark, monkeypatch):
+    from coreforest.plans import durable
+
+    rng = random.Random(4)
+    pairs = [(a, b) for base in (0, 100, 200) for a, b in (rng.sample(range(base, base + 40), 2) for _ in range(700))] + [(7, 7), (500, 500), (None, 3), (300, 301)]
+    e = spark.createDataFrame(pairs, "u long, v long").coalesce(1).localCheckpoint()
+    made = []
+    monkeypatch.setattr(components, "stored", lambda df, name="step", by=None: (made.append(durable.stored(df, name, by)), made[-1])[1])
+    monkeypatch.setattr(components, "remove", lambda df: None)
+    assert rows(components.label(e)) == rows(components.label(e, method="hashmin").unionByName(spark.createDataFrame([(500, 500)], "v long, comp long")))
+    # failed before: all of 1700 or so distinct edges were shuffled
+    assert made[0].count() <= 122
+
+
+@pytest.mark.parametrize(("chunk", "held"), [(1_000_000, 4_000_000), (40, 4_000_000), (40, 30)])
+def test_cut_edges_reach_the_same(monkeypatch, chunk, held):
+    monkeypatch.setattr(components, "CHUNK", chunk)
+    monkeypatch.setattr(components, "HELD", held)
+    rng = np.random.default_rng(4)
+    a, b = rng.integers(0, 150, (2, 130))
+    table = pa.table({"a": a, "b": b})
+    left = pa.Table.from_batches(components._own(iter(table.to_batches(max_chunksize=17))), table.schema)
+    assert left.num_rows < 130
+    every = lambda x, y: dict(zip(*(z.tolist() for z in unionfind.components(x, y)), strict=True))
+    assert every(np.append(left["a"], a[a == b]), np.append(left["b"], a[a == b])) == every(a, b)
+    assert not list(components._own(iter([])))
+
+
 def test_densest_and_clique(worked, edges_of):
     c = coreness.kernel(worked).cache()
     nodes, membership = forest.build(worked, c)
