@@ -22,6 +22,43 @@ def test_blocks_reach_coreness(spark, monkeypatch):
     assert not coreness.hindex(edges.limit(0)).count()  # failed before: no schema without rows
 
 
+def test_small_rounds_go_to_one_task(spark, monkeypatch):
+    # a path peels from its ends, a vertex a round; failed before: over 20 rounds over several blocks
+    edges = spark.createDataFrame([(7 * i, 7 * i + 7) for i in range(60)] + [(1000, 1001), (1001, 1002), (1000, 1002), (-5, 1000), (1 << 40, 1002)], "u long, v long").localCheckpoint()
+    want, made = rows(coreness.kernel(edges)), []
+    monkeypatch.setattr(hblocks, "LEAST", 10)
+    monkeypatch.setattr(hblocks, "ARCS", 20)
+    kept = hblocks.stored
+    monkeypatch.setattr(hblocks, "stored", lambda df, name: (made.append(name), kept(df, name))[1])
+    assert rows(coreness.hindex(edges)) == want
+    assert made.count("est") <= 1 + hblocks.ROUNDS
+    monkeypatch.setattr(hblocks, "TAIL", 0)
+    assert rows(coreness.hindex(edges)) == want
+
+
+def test_blocks_are_those_of_spark(spark):
+    v = [0, 1, -1, 7, 1 << 40, -(1 << 62), 12345678901]
+    for parts in (1, 14, 211):
+        got = spark.createDataFrame([(x,) for x in v], "v long").selectExpr(f"pmod(xxhash64(v), {parts})").collect()
+        assert hblocks.part_of(np.array(v), parts).tolist() == [x[0] for x in got]
+
+
+def test_settle_in_pieces(monkeypatch):
+    rng = np.random.default_rng(5)
+    u, v = np.unique(np.sort(rng.integers(0, 80, (500, 2)), axis=1), axis=0).T
+    u, v = u[u != v], v[u != v]
+    src, dst = np.concatenate([u, v]), np.concatenate([v, u])
+    ids, core = coreness.peel_arrays(u, v)
+    order = np.argsort(src, kind="stable")
+    a, b = np.searchsorted(ids, src[order]), np.searchsorted(ids, dst[order]).astype(np.int32)
+    off = np.searchsorted(a, np.arange(len(ids) + 1))
+    for piece in (2_000_000, 50, 1):
+        monkeypatch.setattr(hblocks, "PIECE", piece)
+        est = np.diff(off).astype(np.int32)
+        hblocks.settle(off, b, est, len(ids))
+        assert est.tolist() == core.tolist()
+
+
 def test_settle_counts_neighbours():
     # a path of four: both inner ones fall to 1; the last is of another block and stays
     off, nbr, est = np.array([0, 1, 3, 5]), np.array([1, 0, 2, 1, 3], np.int32), np.array([1, 2, 2, 1], np.int32)
