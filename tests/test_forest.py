@@ -2,6 +2,7 @@ import random
 from itertools import combinations
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from conftest import WORKED, rows
 from pyspark.sql import functions as F
@@ -197,3 +198,33 @@ def test_bands_down_to_single_levels(worked, spark):
     for width, small in ((16, 0), (4, 0), (2, 10**6), (1, 10**6)):
         assert rows(coreness.peel_bucketed(worked, width=width, small=small)) == want
     assert rows(baselines.union_floor(worked)) == rows(components.label(worked))
+
+
+def test_edges_are_cut_where_they_are(edges_of, spark, monkeypatch):
+    # failed before: all edges were dealt twice to meet the corenesses of their ends
+    r = random.Random(8)
+    pairs = [(3 * u, 3 * v) for u, v in (r.sample(range(50), 2) for _ in range(300))] + WORKED
+    edges = edges_of(pairs + [(None, 3), (6, None)])
+    cores = coreness.kernel(edges).localCheckpoint()
+    monkeypatch.setattr(forest, "TOLD", 0)
+    want = [rows(x) for x in forest.build_by_reduction(edges, cores)]
+    monkeypatch.undo()
+    monkeypatch.setattr(forest, "weighted", lambda *_: pytest.fail("edges are joined"))
+    assert [rows(x) for x in forest.build_by_reduction(edges.repartition(5), cores)] == want
+    some = cores.where("v % 2 = 0")  # an edge with an end of no coreness counts as none
+    inside = forest._heaviest(edges, some, 8)
+    assert inside.where("u % 2 = 1 or v % 2 = 1 or w is null").count() == 0 and inside.count()
+
+
+def test_a_task_cuts_its_edges_piece_by_piece(monkeypatch):
+    # failed before: a task held all of its edges at once
+    r, most = np.random.default_rng(3), []
+    u, v, w = r.integers(0, 40, 900), r.integers(0, 40, 900), r.integers(0, 9, 900).astype(np.int32)
+    kept = unionfind.spanning_forest
+    want = kept(u, v, w)
+    monkeypatch.setattr(forest, "CHUNK", 50)
+    monkeypatch.setattr(unionfind, "spanning_forest", lambda u, v, w: (most.append(len(u)), kept(u, v, w))[1])
+    batches = pa.table({"u": u, "v": v, "w": w}).to_batches(max_chunksize=20)
+    got = pa.Table.from_batches(forest._local_forest()(iter(batches)))
+    assert sorted(got["w"].to_pylist()) == sorted(w[want].tolist())
+    assert max(most) <= 50 + 20 + 39
