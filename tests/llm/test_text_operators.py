@@ -5,6 +5,7 @@ import re
 import time
 import zlib
 from itertools import combinations, product
+from types import SimpleNamespace
 
 import pyarrow as pa
 import pytest
@@ -521,6 +522,26 @@ def test_token_ids():
         assert ids[off[i] : off[i + 1]].tolist() == encoder.plain.encode(t or "", add_special_tokens=False).ids, t
 
 
+def test_token_memory_keeps_common_chunks():
+    """A full memory keeps the chunks that the texts at hand have: what comes in all of them is encoded once, and in few texts."""
+    r, sent = random.Random(12), []
+    encoder = tokens.Encoder(limit=250_000)
+    plain = encoder.plain
+    encoder.plain = SimpleNamespace(encode_batch_fast=lambda texts, **how: [sent.extend(texts), plain.encode_batch_fast(texts, **how)][1])
+    word = lambda: "".join(r.choice("abdeiklmnorstu") for _ in range(12))
+    common = [word() for _ in range(200)]
+    for _ in range(8):
+        words = [*common, *(word() for _ in range(300))]
+        r.shuffle(words)
+        text = "".join(f" {w}" if w < "i" else f"-{w}" for w in words) + "".join(f"\n{w}" for w in words)
+        ids, _ = encoder.encode(pa.array([text]))
+        assert ids.tolist() == plain.encode(text, add_special_tokens=False).ids
+        assert encoder.used <= 1.1 * encoder.limit
+    assert len(encoder.known) < 2 * (len(common) + 8 * 300)  # it was full at times
+    assert all(sum(t.count(w) for t in sent) == 2 for w in common)
+    assert len(sent) <= 8 * 3
+
+
 def check_packing(got, texts):
     import numpy as np
 
